@@ -1,0 +1 @@
+"""Multi-level frequent itemsets and association rules over taxonomies, on Spark."""
