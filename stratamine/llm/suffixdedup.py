@@ -1,22 +1,25 @@
 """Removal of repeated passages by bucket-pointer refinement over the suffixes of all documents.
 
-A suffix matters here by its first ``length`` bytes only, so buckets are refined to that depth
-and no total order is kept.
-
-1. Initial buckets. Each window of ``length`` bytes goes to the bucket of the leftmost smallest of
-   the q-grams it holds (q = length / 8, smallest by name). Neighbouring windows mostly share that
-   place, so a document becomes a short list of runs of windows, and equal windows always share a
-   bucket. Buckets with one run are done: nothing in them repeats.
-2. Refinement. The identifier of a suffix to depth 2d is made from the depth-d identifiers at its
-   own and at the later offset, d = q, 2q, 4q; each step reuses the identifiers of the last. The
-   runs of a bucket are sorted apart by the depth-``length`` identifiers at their first and last
-   windows, which cover the run. Runs in one refined bucket are equal: all their windows repeat.
-3. Where a bucket still holds a run that stands alone, its runs (one of each refined bucket) are
-   refined window by window, again by identifiers.
-
-Identifiers are 128-bit hashes of bytes, so tasks agree on them without exchanging ranks. Buckets
-are never gathered in one place: each step is a count by bucket, aggregated before the shuffle,
-and joins that Spark can split.
+A suffix matters here by its first ``length`` bytes only (its window), so buckets are refined to
+that depth and no total order is kept.
+
+1. Initial buckets. Each window goes to the bucket of the leftmost smallest of the q-grams it holds
+   (q = length / 8, smallest by name). Neighbouring windows mostly share that place, so a document
+   becomes a short list of runs of windows, and equal windows share a bucket and their distance
+   to the place. Buckets with one run are done: nothing in them repeats.
+2. Refinement. The identifier of a window is made from the q-gram identifiers at its own and at
+   the later offsets, joined to depth 2q, 4q and 8q; each step reuses the identifiers of the last.
+   The runs of a bucket are sorted apart by the identifiers of their first and last windows, which
+   cover the run. Runs in one refined bucket are equal: all their windows repeat.
+3. Where a bucket still holds a run that stands alone, its runs (one of each refined bucket) are cut
+   into bands of ``BAND`` windows by distance to the place. All windows of a band share a core,
+   which is the band's bucket; the same refinement follows. A core seen once retires its band.
+4. What is still undecided is refined window by window.
+
+Identifiers are hashes of bytes, so tasks agree on them without exchanging ranks. Buckets are
+never gathered in one place: each step is a count by bucket, aggregated before the shuffle, and
+joins that Spark can split. Texts are shuffled only where a filter of fixed size (``FILTER_BITS``)
+says that their document has something to look at or to cut.
 
 Defined results: a null text has no bytes and stays null; texts shorter than ``length`` never
 match; a repeated row is another document, so all of its windows repeat; matches never cross
@@ -36,11 +39,15 @@ from pyspark.sql import functions as F
 
 from .common import RollingNames, mix64, reuse_memory, save_table
 
-CHUNK = 1 << 20  # windows handled at once in a very long text
+CHUNK = 1 << 17  # bytes of text handled at once
 PLACE = np.uint64((1 << 21) - 1)
+BAND = 16
+FILTER_BITS = 25
 KEY = ["__k1", "__k2"]
 MEASURES = [("n_bytes", "long"), ("n_removed", "long"), ("n_spans", "long"), ("kept_sha256", "string")]
-RUN = "__k1 long, __k2 int, bucket long, id_a long, id_b long, start long, size int"
+#: ``start`` is a run's first window; ``tail`` packs the distance from there to its place and its size.
+RUN = "__k1 long, __k2 int, bucket long, id_a long, start long, tail int"
+WINDOW = "__k1 long, __k2 int, bucket long, id_a long, id_b long, start long, tail int, run long, alone boolean"
 
 
 def _rollers() -> tuple[RollingNames, RollingNames]:
@@ -66,70 +73,160 @@ def _identifiers(roller: RollingNames, sums: np.ndarray, at: np.ndarray, length:
     return level[0]
 
 
-def _runs(data: np.ndarray, length: int, rollers):
-    """``(bucket, id_a, id_b, start, size)`` arrays of the runs of one chunk."""
-    sums = [r.sums(data) for r in rollers]
+def _cover(roller, sums, first, last, length, *more) -> np.ndarray:
+    """Identifiers of the bytes from the first to the last window; these must touch."""
+    a, b = _identifiers(roller, sums, first, length), _identifiers(roller, sums, last, length)
+    out = a * np.uint64(0xD6E8FEB86659FD93) ^ b ^ (last - first).astype(np.uint64)
+    for m in more:
+        out = mix64(out) ^ m.astype(np.uint64)
+    return mix64(out)
+
+
+def _groups(texts: list[bytes | None], length: int):
+    """Lists of (row, offset, bytes) of about ``CHUNK`` bytes: texts of a window or more, long ones
+    in parts that overlap so that each window lies in exactly one."""
+    group, held = [], 0
+    for i, raw in enumerate(texts):
+        n = len(raw or b"")
+        for at in range(0, n - length + 1, CHUNK):
+            group.append((i, at, raw[at : at + CHUNK + length - 1]))
+            held += len(group[-1][2])
+            if held >= CHUNK:
+                yield group
+                group, held = [], 0
+    if group:
+        yield group
+
+
+def _runs(group, length: int, roller):
+    """``(row, bucket, id_a, start, distance, size)`` arrays of the runs of a group."""
+    data = np.frombuffer(b"".join(g[2] for g in group), np.uint8)
+    sizes = np.array([len(g[2]) for g in group])
+    begins = np.cumsum(sizes) - sizes
+    sums = roller.sums(data)
     q = length // 8
-    grams = rollers[0].windows(sums[0], q)
+    grams = roller.windows(sums, q)
     # The low bits hold the place, so the leftmost of equal q-grams counts and no run holds a window twice.
     least = _smallest(grams & ~PLACE | np.arange(len(grams), dtype=np.uint64), length - q + 1)
-    first = np.flatnonzero(np.concatenate([[True], least[1:] != least[:-1]]))
-    last = np.concatenate([first[1:], [len(least)]]) - 1
-    ids = []
-    for roller, s in zip(rollers, sums):
-        a, b = _identifiers(roller, s, first, length), _identifiers(roller, s, last, length)
-        ids.append(mix64(a * np.uint64(0xD6E8FEB86659FD93) ^ b ^ (last - first).astype(np.uint64)))
-    return grams[(least[first] & PLACE).astype(np.int64)], *ids, first, last - first + 1
+    part = np.repeat(np.arange(len(group)), sizes - length + 1)
+    at = np.arange(len(part)) + np.repeat((length - 1) * np.arange(len(group)), sizes - length + 1)
+    least = least[at]
+    first = np.flatnonzero(np.concatenate([[True], (least[1:] != least[:-1]) | (part[1:] != part[:-1])]))
+    last = np.concatenate([first[1:], [len(at)]]) - 1
+    place = (least[first] & PLACE).astype(np.int64)
+    part, a, b = part[first], at[first], at[last]
+    start = a - begins[part] + np.array([g[1] for g in group])[part]
+    return np.array([g[0] for g in group])[part], grams[place], _cover(roller, sums, a, b, length), start, place - a, b - a + 1
 
 
-def _chunks(raw: bytes, length: int):
-    """Parts of a text that overlap so that each window lies in exactly one."""
-    data = np.frombuffer(raw, np.uint8)
-    for at in range(0, len(data) - length + 1, CHUNK):
-        yield at, data[at : at + CHUNK + length - 1]
+def _tail(distance: np.ndarray, size: np.ndarray) -> np.ndarray:
+    return (distance << 12 | size).astype(np.int32)
 
 
 def _find_runs(length: int):
     def run(batches):
         reuse_memory()
-        rollers = _rollers()
+        roller = _rollers()[0]
         for batch in batches:
             k1, k2 = (batch.column(i).to_numpy(zero_copy_only=False) for i in (0, 1))
-            for lo in range(0, batch.num_rows, 200):
-                got = []
-                for i, raw in enumerate(batch.column(2).slice(lo, 200).to_pylist(), lo):
-                    for at, data in _chunks(raw or b"", length):
-                        bucket, a, b, first, size = _runs(data, length, rollers)
-                        n = len(bucket)
-                        got.append((np.full(n, k1[i], np.int64), np.full(n, k2[i], np.int32), bucket.view(np.int64), a.view(np.int64), b.view(np.int64), first + at, size.astype(np.int32)))
-                if got:
-                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*got)], ["__k1", "__k2", "bucket", "id_a", "id_b", "start", "size"])
+            for lo in range(0, batch.num_rows, 500):
+                for group in _groups(batch.column(2).slice(lo, 500).to_pylist(), length):
+                    row, bucket, ids, start, distance, size = _runs(group, length, roller)
+                    yield pa.RecordBatch.from_arrays([pa.array(x) for x in (k1[lo + row], k2[lo + row], bucket.view(np.int64), ids.view(np.int64), start, _tail(distance, size))], ["__k1", "__k2", "bucket", "id_a", "start", "tail"])
 
     return run
 
 
-def _find_windows(length: int, key_at: tuple[int, int], text_at: int, asked_at: int):
+def _contexts(batches):
+    """The bytes of each run that is looked at further: one row a run."""
+    for batch in batches:
+        at = {n: i for i, n in enumerate(batch.schema.names)}
+        for lo in range(0, batch.num_rows, 200):
+            part = batch.slice(lo, 200)
+            rows = []
+            for k1, k2, raw, asked in zip(*(part.column(at[c]).to_pylist() for c in (*KEY, "__raw", "__asked"))):
+                rows += [(k1, k2, r["start"], r["tail"], r["alone"], raw[r["start"] : r["start"] + r["bytes"]]) for r in asked]
+            if rows:
+                kinds = (pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.bool_(), pa.binary())
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], [*KEY, "run", "tail", "alone", "context"])
+
+
+def _find_windows(length: int, banded: bool):
+    """Bands of runs, or single windows of bands, from their bytes."""
+
     def run(batches):
         reuse_memory()
         rollers = _rollers()
         for batch in batches:
-            for i in range(batch.num_rows):
-                raw = batch.column(text_at)[i].as_py() or b""
-                asked = batch.column(asked_at)[i].as_py()
-                k1, k2 = (batch.column(j)[i].as_py() for j in key_at)
-                starts = np.concatenate([np.arange(r["start"], r["start"] + r["size"]) for r in asked])
-                alone = np.concatenate([np.full(r["size"], r["alone"]) for r in asked])
-                for at, data in _chunks(raw, length):
-                    mine = (starts >= at) & (starts < at + CHUNK)
-                    if mine.any():
-                        p = starts[mine] - at
-                        ids = [_identifiers(r, r.sums(data), p, length).view(np.int64) for r in rollers]
-                        n = len(p)
-                        yield pa.RecordBatch.from_arrays([pa.array(ids[0]), pa.array(ids[1]), pa.array(np.full(n, k1, np.int64)), pa.array(np.full(n, k2, np.int32)), pa.array(p + at), pa.array(alone[mine])], ["id_a", "id_b", "__k1", "__k2", "start", "alone"])
+            for lo in range(0, batch.num_rows, 500):
+                part = batch.slice(lo, 500)
+                col = {n: part.column(i) for i, n in enumerate(part.schema.names)}
+                raw = col["context"].to_pylist()
+                data = np.frombuffer(b"".join(raw), np.uint8)
+                sizes = np.array([len(r) for r in raw])
+                begin = np.cumsum(sizes) - sizes
+                k1, k2, start, tail, home, alone = (col[c].to_numpy(zero_copy_only=False) for c in (*KEY, "start", "tail", "run", "alone"))
+                distance, size = (tail >> 12).astype(np.int64), (tail & 4095).astype(np.int64)
+                # The context begins at the run; distances are from a window to the place.
+                here = begin + start - home
+                if banded:
+                    near, far = distance - size + 1, distance
+                    count = far // BAND - near // BAND + 1
+                    row = np.repeat(np.arange(len(raw)), count)
+                    band = np.arange(len(row)) - np.repeat(np.cumsum(count) - count, count) + (near // BAND)[row]
+                    low, high = np.maximum(band * BAND, near[row]), np.minimum(band * BAND + BAND - 1, far[row])
+                else:
+                    row = np.repeat(np.arange(len(raw)), size)
+                    low = high = distance[row] - (np.arange(len(row)) - np.repeat(np.cumsum(size) - size, size))
+                    band = None
+                place = (here + distance)[row]
+                first, last = place - high, place - low
+                sums = [r.sums(data) for r in rollers]
+                ids = [_cover(r, s, first, last, length, low, high) if banded else _identifiers(r, s, first, length) for r, s in zip(rollers, sums)]
+                # Bytes that every window of the whole band holds.
+                bucket = mix64(rollers[0].name(sums[0], place - band * BAND, place - band * BAND - BAND + 1 + length) ^ band.astype(np.uint64)) if banded else np.zeros(len(row), np.uint64)
+                offset = start[row] + distance[row] - high
+                cols = (k1[row], k2[row], bucket.view(np.int64), ids[0].view(np.int64), ids[1].view(np.int64), offset, _tail(high, high - low + 1), home[row], alone[row])
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], [x.split()[0] for x in WINDOW.split(", ")])
 
     return run
 
 
+def _refine(rows: DataFrame, ids: list[str], place: list[str]) -> tuple[DataFrame, DataFrame]:
+    """One round over ``bucket`` and ``ids``: rows (``alone`` ones) whose refined bucket holds others,
+    and, where a bucket of several rows still has one that stands alone, one row of each of its
+    refined buckets with ``alone`` as found. A row that isn't alone stands for two or more."""
+    spark = rows.sparkSession
+    weight = F.sum(F.when(F.col("alone"), 1).otherwise(2)).alias("n")
+    refined = save_table(spark, rows.groupBy("bucket", *ids).agg(weight, F.min(F.struct(*place)).alias("one")), "refined")
+    equal = rows.where("alone").join(refined.where("n > 1").select("bucket", *ids), ["bucket", *ids], "left_semi").select(*place)
+    undecided = refined.groupBy("bucket").agg(F.sum("n").alias("all"), F.min("n").alias("least")).where("`all` > 1 and least = 1").select("bucket")
+    asked = refined.join(undecided, "bucket", "left_semi").select("one.*", (F.col("n") == 1).alias("alone"))
+    return equal, asked
+
+
+def key_filter(keys: DataFrame):
+    """A broadcast bit table of ``2 ** FILTER_BITS`` bits of the keys' hashes, whatever their number."""
+    bit = F.pmod(F.xxhash64(*KEY), F.lit(1 << FILTER_BITS))
+    words = keys.select(bit.alias("bit")).groupBy(F.floor(F.col("bit") / 32).alias("word")).agg(F.bit_or(F.expr("shiftleft(1L, cast(bit % 32 as int))")).alias("bits")).toPandas()
+    table = np.zeros(1 << (FILTER_BITS - 5), np.uint32)
+    table[words["word"].to_numpy(np.int64)] = words["bits"].to_numpy(np.int64).astype(np.uint32)
+    return keys.sparkSession.sparkContext.broadcast(table)
+
+
+def _passing(docs: DataFrame, bits, wanted: bool) -> DataFrame:
+    """Rows that the filter lets through (``wanted``), or the rest; ``__bit`` comes along."""
+
+    def run(batches):
+        table = bits.value
+        for batch in batches:
+            at = batch.column(batch.schema.names.index("__bit")).to_numpy(zero_copy_only=False)
+            has = (table[at >> 5] >> (at & 31).astype(np.uint32) & 1).astype(bool)
+            yield batch.filter(pa.array(has == wanted))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def _spans(found, length: int, n: int) -> tuple[np.ndarray, np.ndarray]:
     """Maximal runs of bytes covered by windows at ``found`` = (first starts, numbers of starts)."""
     first, size = found
@@ -170,35 +267,47 @@ def _clean(length: int, names: list[str], text_name: str, with_text: bool):
 def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", length: int = 200, with_text: bool = True) -> DataFrame:
     """``docs`` with each byte removed that a repeated string of ``length`` bytes covers, and the
     measures ``n_bytes, n_removed, n_spans, kept_sha256``. Without ``with_text``: id and measures."""
-    if length < 16:
-        raise ValueError("length must be 16 or more")
+    if not 32 <= length <= 4000:
+        raise ValueError("length must be 32 to 4000")
     spark = docs.sparkSession
     others = [c for c in docs.columns if c not in {m for m, _ in MEASURES}] if with_text else [id_col]
     text = F.col(text_col).cast("string")
     # A key of content: repeated ids do no harm, and rows with equal keys have equal results.
     keyed = docs.select(*(F.col(c) for c in others if c != text_col), F.xxhash64(id_col, text).alias("__k1"), F.hash(id_col, text).alias("__k2"), text.cast("binary").alias("__raw"))
+    keyed = keyed.withColumn("__bit", F.pmod(F.xxhash64(*KEY), F.lit(1 << FILTER_BITS)))
 
-    runs = save_table(spark, keyed.select(*KEY, "__raw").mapInArrow(_find_runs(length), RUN), "runs")
+    # Found twice rather than written: most runs are alone in their bucket and go here.
+    runs = keyed.select(*KEY, "__raw").mapInArrow(_find_runs(length), RUN)
     shared = runs.groupBy("bucket").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("bucket")
-    runs = save_table(spark, runs.join(shared, "bucket", "left_semi"), "shared-runs")
-
-    place = F.struct(*KEY, "start", "size")
-    refined = save_table(spark, runs.groupBy("bucket", "id_a", "id_b").agg(F.count(F.lit(1)).alias("n"), F.min(place).alias("one")), "refined")
-    equal = runs.join(refined.where("n > 1").select("bucket", "id_a", "id_b"), ["bucket", "id_a", "id_b"], "left_semi").select(*KEY, "start", "size")
-    undecided = refined.where("n = 1").select("bucket").distinct()
-    asked = refined.join(undecided, "bucket", "left_semi").select("one.*", (F.col("n") == 1).alias("alone"))
-    asked = asked.groupBy(*KEY).agg(F.collect_list(F.struct("start", "size", "alone")).alias("__asked"))
-
-    looked = keyed.join(asked, KEY)
-    at = looked.columns.index
-    windows = looked.mapInArrow(_find_windows(length, (at("__k1"), at("__k2")), at("__raw"), at("__asked")), "id_a long, id_b long, __k1 long, __k2 int, start long, alone boolean")
-    windows = save_table(spark, windows, "windows")
-    # A window that stands for a refined bucket counts as repeated already.
+    runs = save_table(spark, runs.join(shared, "bucket", "left_semi").withColumn("alone", F.lit(True)), "shared-runs")
+    place = [*KEY, "start", "tail"]
+    equal, asked = _refine(runs, ["id_a"], place)
+
+    size = F.col("tail").bitwiseAND(4095)
+    asked = save_table(spark, asked.groupBy(*KEY).agg(F.collect_list(F.struct("start", "tail", "alone", (size + (length - 1)).alias("bytes"))).alias("__asked")), "asked")
+    looked = _passing(keyed.select(*KEY, "__bit", "__raw"), key_filter(asked), True).drop("__bit").join(asked, KEY)
+    contexts = "__k1 long, __k2 int, run long, tail int, alone boolean, context binary"
+    contexts = save_table(spark, looked.dropDuplicates(KEY).mapInArrow(_contexts, contexts), "contexts")
+
+    place = [*place, "run"]
+    bands = contexts.withColumn("start", F.col("run")).mapInArrow(_find_windows(length, True), WINDOW)
+    bands = save_table(spark, bands, "bands")
+    equal_bands, asked = _refine(bands, ["id_a", "id_b"], place)
+
+    left = asked.join(contexts.select(*KEY, "run", "context"), [*KEY, "run"])
+    windows = save_table(spark, left.mapInArrow(_find_windows(length, False), WINDOW).drop("bucket"), "windows")
     repeated = windows.groupBy("id_a", "id_b").agg(F.sum(F.when(F.col("alone"), 1).otherwise(2)).alias("n")).where("n > 1")
-    single = windows.where("alone").join(repeated, ["id_a", "id_b"], "left_semi").select(*KEY, "start", F.lit(1).alias("size"))
-
-    found = equal.unionByName(single).groupBy(*KEY).agg(F.collect_list(F.struct("start", "size")).alias("__found"))
-    cleaned = keyed.join(found, KEY, "left")
+    single = windows.where("alone").join(repeated, ["id_a", "id_b"], "left_semi")
+
+    found = None
+    for part in (equal, equal_bands, single):
+        part = part.select(*KEY, "start", F.col("tail").bitwiseAND(4095).alias("size"))
+        found = part if found is None else found.unionByName(part)
+    found = save_table(spark, found.groupBy(*KEY).agg(F.collect_list(F.struct("start", "size")).alias("__found")), "found")
+    cut = key_filter(found)
+    touched = _passing(keyed, cut, True).drop("__bit").join(found, KEY, "left")
+    rest = _passing(keyed, cut, False).drop("__bit").withColumn("__found", F.lit(None).cast(found.schema["__found"].dataType))
     fields = {f.name: f.dataType.simpleString() for f in docs.schema.fields} | {text_col: "string"}
     schema = ", ".join(f"`{c}` {fields[c]}" for c in others) + ", " + ", ".join(f"{n} {kind}" for n, kind in MEASURES)
-    return cleaned.mapInArrow(_clean(length, others, text_col, with_text), schema)
+    clean = _clean(length, others, text_col, with_text)
+    return touched.mapInArrow(clean, schema).unionByName(rest.mapInArrow(clean, schema))
