@@ -279,13 +279,13 @@ def _crossing(spark, sf_dir, level, k):
 
 
 for _i in (2, 3):
-    _pool = " UNION ALL ".join(f"SELECT DISTINCT tid, n{j} AS c, {j} AS d{', ' + ', '.join(f'n{m} AS a{m}' for m in range(1, 4))} FROM (SELECT tid, n{j}, {', '.join(f'n{m}' if m <= j else f'NULL AS n{m}' for m in range(1, 4) if m != j)} FROM t1) WHERE n{j} IN (SELECT code FROM big{j})" for j in range(1, _i + 1))
+    _pool = " UNION ALL ".join(f"SELECT DISTINCT tid, n{j} AS c, {j} AS d{', ' + ', '.join(f'n{m} AS a{m}' for m in range(1, 4))} FROM (SELECT tid, n{j}, {', '.join(f'n{m}' if m <= j else f'0 AS n{m}' for m in range(1, 4) if m != j)} FROM t1) WHERE n{j} IN (SELECT code FROM big{j})" for j in range(1, _i + 1))
     _apart = lambda x, y: f"NOT ({x}.c = {y}.a1 OR {x}.c = {y}.a2 OR {x}.c = {y}.a3 OR {y}.c = {x}.a1 OR {y}.c = {x}.a2 OR {y}.c = {x}.a3)"
     _base = f"{S.encoded('geo', 'geo')}, {S.ones('geo', CROSS, _i)}, pool AS ({_pool})"
     register(f"q_crossing_geo_lv{_i}_k2", f"{_base} SELECT CAST(x.c AS VARCHAR) || '|' || CAST(y.c AS VARCHAR) AS pattern, CAST(count(*) AS BIGINT) AS n FROM pool x JOIN pool y ON x.tid = y.tid AND x.c < y.c AND greatest(x.d, y.d) = {_i} AND {_apart('x', 'y')} GROUP BY x.c, y.c HAVING count(*) >= {S.least(CROSS.minsup[_i - 1])}", level=_i, k=2)(_crossing)
 register(
     "q_crossing_geo_lv2_k3",
-    f"{S.encoded('geo', 'geo')}, {S.ones('geo', CROSS, 2)}, pool AS ({' UNION ALL '.join(f'SELECT DISTINCT tid, n{j} AS c, {j} AS d, n1 AS a1, ' + ('n2' if j == 2 else 'NULL') + f' AS a2, NULL AS a3 FROM t1 WHERE n{j} IN (SELECT code FROM big{j})' for j in (1, 2))}) SELECT CAST(x.c AS VARCHAR) || '|' || CAST(y.c AS VARCHAR) || '|' || CAST(z.c AS VARCHAR) AS pattern, CAST(count(*) AS BIGINT) AS n FROM pool x JOIN pool y ON x.tid = y.tid AND x.c < y.c AND {_apart('x', 'y')} JOIN pool z ON z.tid = x.tid AND y.c < z.c AND {_apart('x', 'z')} AND {_apart('y', 'z')} WHERE greatest(x.d, y.d, z.d) = 2 GROUP BY x.c, y.c, z.c HAVING count(*) >= {S.least(CROSS.minsup[1])}",
+    f"{S.encoded('geo', 'geo')}, {S.ones('geo', CROSS, 2)}, pool AS ({' UNION ALL '.join(f'SELECT DISTINCT tid, n{j} AS c, {j} AS d, n1 AS a1, ' + ('n2' if j == 2 else '0') + f' AS a2, 0 AS a3 FROM t1 WHERE n{j} IN (SELECT code FROM big{j})' for j in (1, 2))}) SELECT CAST(x.c AS VARCHAR) || '|' || CAST(y.c AS VARCHAR) || '|' || CAST(z.c AS VARCHAR) AS pattern, CAST(count(*) AS BIGINT) AS n FROM pool x JOIN pool y ON x.tid = y.tid AND x.c < y.c AND {_apart('x', 'y')} JOIN pool z ON z.tid = x.tid AND y.c < z.c AND {_apart('x', 'z')} AND {_apart('y', 'z')} WHERE greatest(x.d, y.d, z.d) = 2 GROUP BY x.c, y.c, z.c HAVING count(*) >= {S.least(CROSS.minsup[1])}",
     level=2,
     k=3,
 )(_crossing)

@@ -12,10 +12,17 @@ from ..functions.thresholds import Thresholds
 from ..operators.taxonomy import Taxonomy
 
 
-def read_events(spark: SparkSession, path: str, files_per_trigger: int = 1) -> DataFrame:
-    """A stream of event files, one trigger each."""
+def read_events(spark: SparkSession, path: str, files_per_trigger: int = 1, time: str = "ts") -> DataFrame:
+    """A stream of event files, one trigger each. The source watches folders, so a single file is
+    named to it by a filter on its folder. Times without a zone become instants."""
     schema = spark.read.parquet(path).schema
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).parquet(path)
+    reader = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger)
+    if path.endswith(".parquet"):
+        folder, _, name = path.rpartition("/")
+        rows = reader.option("pathGlobFilter", name).parquet(folder)
+    else:
+        rows = reader.parquet(path)
+    return rows.withColumn(time, F.col(time).cast("timestamp"))
 
 
 def tumbling_baskets(events: DataFrame, width: str = "1 day", late: str = "1 hour", time: str = "ts", user: str = "user_id", item: str = "item") -> DataFrame:
