@@ -47,12 +47,12 @@ def partitions(spark: SparkSession) -> int:
 
 
 def reuse_memory() -> None:
-    """Let the worker's allocator keep freed blocks of up to 32 MB: arrays of a few hundred KB are
+    """Let the worker's allocator keep freed blocks of up to 4 MB: arrays of a few hundred KB are
     made again and again, and without this each one is fresh pages from the system."""
     libc = ctypes.CDLL(None)
     if hasattr(libc, "mallopt"):
-        libc.mallopt(-3, 1 << 25)  # M_MMAP_THRESHOLD
-        libc.mallopt(-1, 1 << 27)  # M_TRIM_THRESHOLD
+        libc.mallopt(-3, 1 << 22)  # M_MMAP_THRESHOLD
+        libc.mallopt(-1, 1 << 24)  # M_TRIM_THRESHOLD
 
 
 def mix64(h: np.ndarray) -> np.ndarray:

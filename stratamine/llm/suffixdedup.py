@@ -214,15 +214,17 @@ def key_filter(keys: DataFrame):
     return keys.sparkSession.sparkContext.broadcast(table)
 
 
-def _passing(docs: DataFrame, bits, wanted: bool) -> DataFrame:
-    """Rows that the filter lets through (``wanted``), or the rest; ``__bit`` comes along."""
+def _bits(table: np.ndarray, batch) -> np.ndarray:
+    at = batch.column(batch.schema.names.index("__bit")).to_numpy(zero_copy_only=False)
+    return (table[at >> 5] >> (at & 31).astype(np.uint32) & 1).astype(bool)
+
+
+def _passing(docs: DataFrame, bits) -> DataFrame:
+    """Rows that the filter lets through."""
 
     def run(batches):
-        table = bits.value
         for batch in batches:
-            at = batch.column(batch.schema.names.index("__bit")).to_numpy(zero_copy_only=False)
-            has = (table[at >> 5] >> (at & 31).astype(np.uint32) & 1).astype(bool)
-            yield batch.filter(pa.array(has == wanted))
+            yield batch.filter(pa.array(_bits(bits.value, batch)))
 
     return docs.mapInArrow(run, docs.schema)
 
@@ -237,9 +239,13 @@ def _spans(found, length: int, n: int) -> tuple[np.ndarray, np.ndarray]:
     return lo[fresh], np.minimum(hi[ends], n)
 
 
-def _clean(length: int, names: list[str], text_name: str, with_text: bool):
+def _clean(length: int, names: list[str], text_name: str, with_text: bool, skip=None):
+    """Cuts what was found; with ``skip`` only rows that the filter does not let through."""
+
     def run(batches):
         for batch in batches:
+            if skip is not None:
+                batch = batch.filter(pa.array(~_bits(skip.value, batch)))
             at = {n: i for i, n in enumerate(batch.schema.names)}
             for lo in range(0, batch.num_rows, 500):
                 part = batch.slice(lo, 500)
@@ -285,7 +291,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
 
     size = F.col("tail").bitwiseAND(4095)
     asked = save_table(spark, asked.groupBy(*KEY).agg(F.collect_list(F.struct("start", "tail", "alone", (size + (length - 1)).alias("bytes"))).alias("__asked")), "asked")
-    looked = _passing(keyed.select(*KEY, "__bit", "__raw"), key_filter(asked), True).drop("__bit").join(asked, KEY)
+    looked = _passing(keyed.select(*KEY, "__bit", "__raw"), key_filter(asked)).drop("__bit").join(asked, KEY)
     contexts = "__k1 long, __k2 int, run long, tail int, alone boolean, context binary"
     contexts = save_table(spark, looked.dropDuplicates(KEY).mapInArrow(_contexts, contexts), "contexts")
 
@@ -305,9 +311,10 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
         found = part if found is None else found.unionByName(part)
     found = save_table(spark, found.groupBy(*KEY).agg(F.collect_list(F.struct("start", "size")).alias("__found")), "found")
     cut = key_filter(found)
-    touched = _passing(keyed, cut, True).drop("__bit").join(found, KEY, "left")
-    rest = _passing(keyed, cut, False).drop("__bit").withColumn("__found", F.lit(None).cast(found.schema["__found"].dataType))
+    touched = _passing(keyed, cut).drop("__bit").join(found, KEY, "left")
+    rest = keyed.withColumn("__found", F.lit(None).cast(found.schema["__found"].dataType))
     fields = {f.name: f.dataType.simpleString() for f in docs.schema.fields} | {text_col: "string"}
     schema = ", ".join(f"`{c}` {fields[c]}" for c in others) + ", " + ", ".join(f"{n} {kind}" for n, kind in MEASURES)
-    clean = _clean(length, others, text_col, with_text)
-    return touched.mapInArrow(clean, schema).unionByName(rest.mapInArrow(clean, schema))
+    touched = touched.mapInArrow(_clean(length, others, text_col, with_text), schema)
+    # One Python worker a task: filter and cleaning are one function here.
+    return touched.unionByName(rest.mapInArrow(_clean(length, others, text_col, with_text, cut), schema))
