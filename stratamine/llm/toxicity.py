@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 GRADES, SAMPLE, WORDS, MARKER = 4, 6000, 50_000, 1.5
-LEAST_DOCS, RIDGE, ROUNDS, RATE = 4, 2.0, 250, 0.15
+LEAST_DOCS, SIGNIFICANT, RIDGE, ROUNDS, RATE = 4, 3.0, 0.5, 250, 0.15
 CUT = 0.5
 RESULTS = [("severity", "double"), ("p_toxic", "double"), ("grade", "int"), ("toxic_pred", "boolean")]
 WORD = re.compile(r"[^\W\d_]+")
@@ -71,8 +71,12 @@ def fit_rows(texts: list[list[str]], toxic: list[int]) -> Grader:
     n1, n0 = y.sum(), len(y) - y.sum()
     a = np.array([held_toxic[w] for w in vocabulary], float)
     b = np.array([held[w] for w in vocabulary]) - a
-    marker = np.log((a + 0.5) / (n1 + 1)) - np.log((b + 0.5) / (n0 + 1)) > MARKER
-    marker &= a >= LEAST_DOCS
+    odds = np.log((a + 0.5) / (n1 + 1)) - np.log((b + 0.5) / (n0 + 1))
+    # Words that tell toxic from other documents by chance alone only blur the weights.
+    telling = np.flatnonzero(np.abs(odds) > SIGNIFICANT * np.sqrt(1 / (a + 0.5) + 1 / (b + 0.5)))
+    vocabulary, odds, a = [vocabulary[i] for i in telling], odds[telling], a[telling]
+    at = {w: i for i, w in enumerate(vocabulary)}
+    marker = (odds > MARKER) & (a >= LEAST_DOCS)
     rows, cols = [], []
     for r, words in enumerate(texts):
         mine = [at[w] for w in words if w in at]
