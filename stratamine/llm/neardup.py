@@ -9,10 +9,11 @@ shingles, banded, verified by exact weighted Jaccard similarity.
 * Each of ``SAMPLES`` samples picks the shingle of least a, where for weight w
   t = floor(ln w / r + b), ln a = ln c - r (t - b + 1), with r, c ~ Gamma(2, 1) and b uniform, all
   drawn by hash of the shingle and the sample; the sample is (shingle, t).
-* Texts are the nodes, so exact copies are one node. Texts that share a band meet the band's
-  leader, the text of least hash; a later round draws other leaders, also in finer buckets, and
-  compares only texts not yet connected. So the pairs grow with the texts, never with the square
-  of a bucket, and none is capped.
+* Texts are the nodes, so exact copies are one node. Texts that share a band first meet the band's
+  leader, the text of least hash. A leader has then met its whole bucket and leaves it; while a
+  bucket holds texts not yet connected, more leaders are drawn from it, of the smallest classes
+  first, and meet the texts of other classes. It ends when any two texts that share a band are
+  connected or were compared: pairs grow with a bucket times its texts outside its largest class.
 * A pair whose samples agree enough is verified exactly; verified pairs are joined to classes by
   alternating star contraction, in tables.
 
@@ -28,7 +29,7 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import RollingNames, mix64, reuse_memory, save_table
@@ -40,7 +41,8 @@ STEP = 1024  # shingles drawn for at once
 AGREEMENT = 0.6
 TABLE, SLICES, DF_FLOOR = 1 << 21, 64, 0.002
 IDF_LEVELS = 32
-ROUNDS = 2
+#: Leaders of a bucket: the first round has one, each later one GROWS times as many up to LEADERS.
+GROWS, LEADERS, SALTS = 4, 1000, 16
 DRAWS = 1 << 16
 FAN_IN = 64
 
@@ -206,18 +208,40 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     return now.select(F.col("u").alias("node"), F.col("v").alias("root")).unionByName(roots)
 
 
-def _bands(nodes: DataFrame, size: int, label: int, step: int) -> DataFrame:
-    """``band, node``: names of ``size`` samples from each ``step``-th on."""
-    starts = F.sequence(F.lit(1), F.lit(SAMPLES - size + 1), F.lit(step))
-    name = F.transform(starts, lambda i: F.xxhash64(F.lit(label), i, F.slice("samples", i, size)))
+def _bands(nodes: DataFrame) -> DataFrame:
+    """``band, node``: names of ``BAND`` samples each, side by side."""
+    starts = F.sequence(F.lit(1), F.lit(SAMPLES - BAND + 1), F.lit(BAND))
+    name = F.transform(starts, lambda i: F.xxhash64(F.lit(0), i, F.slice("samples", i, BAND)))
     return nodes.where(F.size("samples") > 0).select("node", F.explode(name).alias("band"))
 
 
-def _meet(bands: DataFrame, seed: int) -> DataFrame:
-    """Pairs of each node with its bands' leaders: the nodes of least hash by ``seed``."""
-    order = F.struct(F.xxhash64(F.lit(seed), "node").alias("h"), "node")
+def _leaders(bands: DataFrame) -> DataFrame:
+    """``band, leader`` of the bands with several nodes: the node of least hash."""
+    order = F.struct(F.xxhash64(F.lit(0), "node").alias("h"), "node")
     lead = bands.groupBy("band").agg(F.min(order).alias("lead"), F.count(F.lit(1)).alias("n")).where("n > 1")
-    pairs = bands.join(lead.select("band", "lead.node").withColumnRenamed("node", "leader"), "band").where("node != leader")
+    return lead.select("band", F.col("lead.node").alias("leader"))
+
+
+def _agree(x: str, y: str) -> Column:
+    equal = F.size(F.filter(F.zip_with(x, y, lambda i, j: i == j), lambda e: e))
+    return equal >= math.ceil(AGREEMENT * SAMPLES)
+
+
+def _unsettled(active: DataFrame, roots: DataFrame) -> DataFrame:
+    """``band, node, root, size`` of the bands whose nodes are of several classes; ``size`` is the
+    number of the band's nodes in the class."""
+    rows = active.select("band", "node").join(roots.withColumnRenamed("root", "r"), "node", "left").select("band", "node", F.coalesce("r", "node").alias("root"))
+    sizes = rows.groupBy("band", "root").agg(F.count(F.lit(1)).alias("size"))
+    several = sizes.groupBy("band").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("band")
+    return rows.join(several, "band", "left_semi").join(sizes, ["band", "root"]).select("band", "node", "root", "size")
+
+
+def _meet(active: DataFrame, lead: DataFrame, nodes: DataFrame) -> DataFrame:
+    """``a, b``: leaders and the nodes of their bands in other classes, if their samples agree enough."""
+    lead = lead.join(nodes, "node").select("band", F.col("node").alias("leader"), F.col("root").alias("other"), F.col("samples").alias("theirs"))
+    lead = lead.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    rows = active.join(nodes, "node").withColumn("salt", F.pmod(F.xxhash64("node"), F.lit(SALTS)).cast("int"))
+    pairs = rows.join(lead, ["band", "salt"]).where("root != other").where(_agree("samples", "theirs"))
     return pairs.select(F.least("node", "leader").alias("a"), F.greatest("node", "leader").alias("b")).distinct()
 
 
@@ -260,36 +284,40 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
                 keep.append(similarity(known, (names, weights.of(names, counts))) >= SIMILARITY)
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(keep)], ["a", "b", "alike"])
 
-    texts, linked, tried = None, None, None
-    for turn in range(ROUNDS):
-        pairs = _meet(_bands(nodes, BAND, 0, BAND), 0)
-        if turn:
-            # Other leaders, also among texts that share more than a band.
-            finer = _bands(nodes, BAND + 2, 1, BAND)
-            pairs = _meet(_bands(nodes, BAND, 0, BAND), turn).unionByName(_meet(finer, turn + ROUNDS)).distinct()
-            roots = components(linked)
-            for side in ("a", "b"):
-                pairs = pairs.join(roots.select(F.col("node").alias(side), F.col("root").alias(f"{side}_root")), side, "left")
-            apart = F.coalesce("a_root", "a") != F.coalesce("b_root", "b")
-            pairs = pairs.where(apart).select("a", "b").join(tried, ["a", "b"], "left_anti")
-        for side in ("a", "b"):
-            pairs = pairs.join(nodes.select(F.col("node").alias(side), F.col("samples").alias(f"{side}_samples")), side)
-        equal = F.size(F.filter(F.zip_with("a_samples", "b_samples", lambda x, y: x == y), lambda e: e))
-        pairs = save_table(spark, pairs.where(equal >= math.ceil(AGREEMENT * SAMPLES)).select("a", "b"), "pairs")
-        tried = pairs if tried is None else tried.unionByName(pairs)
-        if texts is None:
-            # Texts that may ever be verified: those in a shared band.
-            shared = _bands(nodes, BAND, 0, BAND)
-            often = shared.groupBy("band").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("band")
-            needed = shared.join(often, "band", "left_semi").select("node").distinct()
-            texts = base.where("node is not null").select("node", "text").join(needed, "node", "left_semi")
-            texts = save_table(spark, texts.dropDuplicates(["node"]), "texts")
+    def alike(pairs):
         both = pairs.join(texts.select(F.col("node").alias("b"), F.col("text").alias("b_text")), "b")
         both = both.join(texts.select(F.col("node").alias("a"), F.col("text").alias("a_text")), "a").select("a", "b", "a_text", "b_text")
-        good = save_table(spark, both.mapInArrow(verify, "a binary, b binary, alike boolean").where("alike").select("a", "b"), "alike")
-        linked = good if linked is None else linked.unionByName(good)
+        return save_table(spark, both.mapInArrow(verify, "a binary, b binary, alike boolean").where("alike").select("a", "b"), "alike")
+
+    bands = _bands(nodes)
+    lead = _leaders(bands)
+    pairs = bands.join(lead, "band").where("node != leader").select(F.least("node", "leader").alias("a"), F.greatest("node", "leader").alias("b")).distinct()
+    for side in ("a", "b"):
+        pairs = pairs.join(nodes.select(F.col("node").alias(side), F.col("samples").alias(f"{side}_samples")), side)
+    tried = save_table(spark, pairs.where(_agree("a_samples", "b_samples")).select("a", "b"), "pairs")
+    # Texts that may ever be verified: those in a shared band.
+    needed = bands.join(lead, "band", "left_semi").select("node").distinct()
+    texts = base.where("node is not null").select("node", "text").join(needed, "node", "left_semi")
+    texts = save_table(spark, texts.dropDuplicates(["node"]), "texts")
+    linked = alike(tried)
+    roots = save_table(spark, components(linked), "roots")
+
+    active, many = bands.join(lead, "band").where("node != leader"), GROWS
+    while True:
+        active = save_table(spark, _unsettled(active, roots), "active")
+        if active.isEmpty():
+            break
+        first = Window.partitionBy("band").orderBy("size", F.xxhash64(F.lit(many), "node"), "node")
+        lead = active.withColumn("at", F.row_number().over(first)).where(F.col("at") <= many).drop("at")
+        lead = save_table(spark, lead, "leaders")
+        pairs = save_table(spark, _meet(active, lead, nodes).join(tried, ["a", "b"], "left_anti"), "pairs")
+        tried = tried.unionByName(pairs)
+        good = alike(pairs)
+        if not good.isEmpty():
+            linked = linked.unionByName(good)
+            roots = save_table(spark, components(linked), "roots")
+        active, many = active.join(lead.select("band", "node"), ["band", "node"], "left_anti"), min(many * GROWS, LEADERS)
 
-    roots = components(linked)
     # Null texts have no node: each row is its own class.
     rows = signed.select("id", "node").where("node is not null").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
     rows = save_table(spark, rows, "rooted")

@@ -92,6 +92,23 @@ def test_near_duplicates(spark, odd):
     assert neardup.near_duplicates(odd.limit(0)).count() == 0
 
 
+def test_near_duplicates_on_a_template(spark):
+    """Pairs of near copies among texts of one template, all a little under the bound to each other."""
+    rng = random.Random(5)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(6))
+    template, rows = " ".join(word() for _ in range(400)), []
+    for g in range(60):
+        shared = " ".join(word() for _ in range(28))
+        rows += [(2 * g + c, " ".join([template, shared, *(word() for _ in range(24))])) for c in range(2)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    shingles, weights = neardup.Shingles(), neardup.Weights(neardup.document_frequencies(df, "text")[0])
+    known = [(names, weights.of(names, counts)) for names, counts in (shingles.of(t) for _, t in rows)]
+    alike = {(i, j) for i in range(len(rows)) for j in range(i) if neardup.similarity(known[i], known[j]) >= neardup.SIMILARITY}
+    assert alike == {(2 * g + 1, 2 * g) for g in range(60)}
+    got = {r["id"]: r["class_id"] for r in neardup.near_duplicates(df).collect()}
+    assert got == {i: i // 2 * 2 for i, _ in rows}
+
+
 def test_quality(spark, odd):
     word = re.compile("[^\x20\x09-\x0d]+")
     for df in (table(spark, SF, "documents"), odd):
