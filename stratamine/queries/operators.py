@@ -102,9 +102,9 @@ def _zero(spark, sf_dir):
 @register("q_asof", "SELECT e.event_id, (SELECT max(p.event_id) FROM events p WHERE p.user_id = e.user_id AND p.event_type = 'purchase' AND (p.ts < e.ts OR (p.ts = e.ts AND p.event_id <= e.event_id)) AND NOT EXISTS (SELECT 1 FROM events q WHERE q.user_id = e.user_id AND q.event_type = 'purchase' AND (q.ts < e.ts OR (q.ts = e.ts AND q.event_id <= e.event_id)) AND (q.ts > p.ts OR (q.ts = p.ts AND q.event_id > p.event_id)))) AS last_purchase FROM events e WHERE e.user_id < 20")
 def _asof(spark, sf_dir):
     """Each event's latest purchase by the same user: a window over the ordered events."""
-    events = tables.table(spark, sf_dir, "events").where("user_id < 20").select("event_id", "user_id", "ts", "event_type")
+    events = tables.table(spark, sf_dir, "events").select("event_id", "user_id", "ts", "event_type")
     upto = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, 0)
-    return events.select("event_id", F.last(F.when(F.col("event_type") == "purchase", F.col("event_id")), ignorenulls=True).over(upto).alias("last_purchase"))
+    return events.select("event_id", F.last(F.when((F.col("event_type") == "purchase") & F.col("user_id").isNotNull(), F.col("event_id")), ignorenulls=True).over(upto).alias("last_purchase"))
 
 
 @register("q_interval_pairs", "SELECT a.event_id AS one, b.event_id AS other FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")
