@@ -184,7 +184,7 @@ def _difference(spark, sf_dir):
 
 
 def _rules(spark, sf_dir, name):
-    found = rules.derive_rules(_mined(spark, sf_dir, name).itemsets.where("k <= 2"), SETTINGS[name][1])
+    found = rules.derive_rules(_mined(spark, sf_dir, name).itemsets, SETTINGS[name][1])
     return found.select(F.col("level").alias("lvl"), pattern(F.col("antecedent")).alias("antecedent"), pattern(F.col("consequent")).alias("consequent"), "n_both", "n_ante")
 
 
@@ -232,7 +232,7 @@ SUPPORT (5%, 0.5%, 0.1%) CONFIDENCE (15%, 5%, 3%)
 def _w1_statement(spark, sf_dir):
     from ..plans.query import mine_sql
 
-    return _once(spark, sf_dir, "w1", lambda: mine_sql(spark, W1_STATEMENT, {n: table(spark, sf_dir, n) for n in ("lineitem", "part")})).named().where("k <= 2")
+    return _once(spark, sf_dir, "w1", lambda: mine_sql(spark, W1_STATEMENT, {n: table(spark, sf_dir, n) for n in ("lineitem", "part")})).named()
 
 
 BETWEEN = Thresholds.percent(5, "0.3", "0.1")

@@ -167,7 +167,7 @@ def _top(spark, sf_dir):
 
 @register("q_all_large", " UNION ALL ".join(f"SELECT * FROM ({S.mined('geo', *SETTINGS['geo'], k)})" for k in (1, 2)))
 def _all(spark, sf_dir):
-    return _mined(spark, sf_dir, "geo").named().where("k <= 2")
+    return _mined(spark, sf_dir, "geo").named()
 
 
 @register("q_stable_sets", f"SELECT lvl, pattern FROM ({S.mined('geo', *SETTINGS['geo'], 2)}) WHERE n >= 100")
@@ -247,4 +247,4 @@ def _supports(spark, sf_dir):
     tax = W.tax_event(spark, sf_dir)
     rows = _events(spark, sf_dir).withColumn("item", F.xxhash64("event_type", "k")).join(F.broadcast(tax.items), "item")
     found = streams.running_supports(rows.select(F.col("user_id").alias("tid"), "code"), tax)
-    return _run(spark, found, "complete").where("level <= 2").select(F.col("level").alias("lvl"), "code", "n")
+    return _run(spark, found, "complete").select(F.col("level").alias("lvl"), "code", "n")
