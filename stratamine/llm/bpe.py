@@ -9,8 +9,8 @@ A token may follow another one if the two, joined, are encoded as just these two
 they are is found from the order of merges alone.
 
 Texts are first cut by the tokenizer's pattern. The cut is done for a whole batch of texts at
-once on arrays of character classes, and each distinct piece is encoded once per task, with a
-bounded cache.
+once on arrays of character classes, and distinct pieces are remembered within a task, in a
+cache of bounded size. Vocabulary and cache go at the task's end.
 
 Defined results: a null text is an empty one and gives no ids; text of any length is encoded
 whole; each row is encoded on its own, so repeats give equal rows; other columns pass through
@@ -28,12 +28,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import free_memory
+
 #: Characters of Unicode's White_Space property (fixed values of the pattern's ``\s``).
 WHITE_SPACE = [*range(9, 14), 32, 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000]
 #: The pattern's short endings after an apostrophe (fixed values).
 ENDINGS = ("s", "t", "re", "ve", "m", "ll", "d")
 SPACE, LETTER, NUMBER, OTHER = 0, 1, 2, 3
-CACHE_PIECES, CACHED_BYTES, KNOWN_PAIRS = 1_200_000, 64, 1_000_000
+#: Pieces and pairs remembered within a task: about 16 MB and 8 MB at most, whatever it reads.
+CACHE_PIECES, CACHED_BYTES, KNOWN_PAIRS = 60_000, 64, 80_000
 
 
 PAIR = 20  # two ids in one integer key
@@ -252,17 +255,6 @@ class BatchEncoder:
         return b"".join(map(self.bytes_of.__getitem__, ids))
 
 
-_encoders: dict[str, BatchEncoder] = {}
-
-
-def encoder(path: str) -> BatchEncoder:
-    """One per Python worker and vocabulary."""
-    if path not in _encoders:
-        _encoders.clear()
-        _encoders[path] = BatchEncoder(path)
-    return _encoders[path]
-
-
 def encode_documents(docs: DataFrame, vocabulary_path: str, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = True) -> DataFrame:
     """``id, n_tokens, ids_sha256, decoded_sha256`` and, with ``with_ids``, ``ids``.
 
@@ -272,19 +264,25 @@ def encode_documents(docs: DataFrame, vocabulary_path: str, id_col: str = "doc_i
     schema = f"`{id_col}` {id_type}, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids
 
     def run(batches):
-        enc = encoder(vocabulary_path)
-        for batch in batches:
-            step = max(1, min(batch.num_rows, 500))
-            for at in range(0, batch.num_rows, step):
-                part = batch.slice(at, step)
-                rows = []
-                for text in part.column(1).to_pylist():
-                    ids = enc.encode(text or "")
-                    said = hashlib.sha256(",".join(map(enc.digits.__getitem__, ids)).encode()).hexdigest()
-                    rows.append((len(ids), said, hashlib.sha256(enc.decode(ids)).hexdigest(), ids if with_ids else None))
-                cols = [part.column(0), pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.string()), pa.array([r[2] for r in rows], pa.string())]
-                if with_ids:
-                    cols.append(pa.array([np.array(r[3], np.int32) for r in rows], pa.list_(pa.int32())))
-                yield pa.RecordBatch.from_arrays(cols, [id_col, "n_tokens", "ids_sha256", "decoded_sha256", "ids"][: len(cols)])
+        enc = None  # made for the task and dropped with it: a worker keeps nothing for the next stage
+        try:
+            for batch in batches:
+                enc = enc or BatchEncoder(vocabulary_path)
+                for at in range(0, batch.num_rows, 500):
+                    yield encoded(enc, batch.slice(at, 500))
+        finally:
+            enc = None
+            free_memory()
+
+    def encoded(enc, part):
+        rows = []
+        for text in part.column(1).to_pylist():
+            ids = enc.encode(text or "")
+            said = hashlib.sha256(",".join(map(enc.digits.__getitem__, ids)).encode()).hexdigest()
+            rows.append((len(ids), said, hashlib.sha256(enc.decode(ids)).hexdigest(), np.array(ids, np.int32) if with_ids else None))
+        cols = [part.column(0), pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.string()), pa.array([r[2] for r in rows], pa.string())]
+        if with_ids:
+            cols.append(pa.array([r[3] for r in rows], pa.list_(pa.int32())))
+        return pa.RecordBatch.from_arrays(cols, [id_col, "n_tokens", "ids_sha256", "decoded_sha256", "ids"][: len(cols)])
 
     return docs.select(F.col(id_col), F.col(text_col).cast("string").alias("__text")).mapInArrow(run, schema)

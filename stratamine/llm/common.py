@@ -4,13 +4,18 @@ from __future__ import annotations
 
 import atexit
 import ctypes
+import gc
+import re
 import shutil
 import tempfile
 import uuid
+from contextlib import contextmanager
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
+M_TRIM_THRESHOLD, M_MMAP_THRESHOLD = -1, -3  # fixed values of mallopt
 _own_dir: list[str] = []
 
 
@@ -20,10 +25,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 def shared_dir(spark: SparkSession) -> str:
     """The folder of ``spark.checkpoint.dir``, which every executor sees; where the
-    setting is absent (local tests) a temporary folder that goes at exit."""
+    setting is absent and Spark runs in one process a temporary folder that goes at exit."""
     set_dir = spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if set_dir:
         return set_dir.rstrip("/")
+    if not re.fullmatch(r"local(\[[^,]*\])?", spark.sparkContext.master):
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
     if not _own_dir:
         _own_dir.append(tempfile.mkdtemp(prefix="stratamine-"))
         atexit.register(shutil.rmtree, _own_dir[0], ignore_errors=True)
@@ -46,13 +53,33 @@ def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
-def reuse_memory() -> None:
-    """Let the worker's allocator keep freed blocks of up to 4 MB: arrays of a few hundred KB are
-    made again and again, and without this each one is fresh pages from the system."""
+@contextmanager
+def working_memory():
+    """Within one task, let the allocator keep freed blocks of up to 4 MB: arrays of a few hundred KB
+    are made again and again, and without this each one is fresh pages from the system. At the
+    task's end the limits are the usual ones again and what is free goes back to the system, as
+    the worker may serve another stage or lie idle."""
     libc = ctypes.CDLL(None)
-    if hasattr(libc, "mallopt"):
-        libc.mallopt(-3, 1 << 22)  # M_MMAP_THRESHOLD
-        libc.mallopt(-1, 1 << 24)  # M_TRIM_THRESHOLD
+    able = hasattr(libc, "mallopt")
+    if able:
+        libc.mallopt(M_MMAP_THRESHOLD, 1 << 22)
+        libc.mallopt(M_TRIM_THRESHOLD, 1 << 24)
+    try:
+        yield
+    finally:
+        if able:
+            libc.mallopt(M_MMAP_THRESHOLD, 1 << 17)
+            libc.mallopt(M_TRIM_THRESHOLD, 1 << 17)
+        free_memory()
+
+
+def free_memory() -> None:
+    """Give what is free back to the system."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    libc = ctypes.CDLL(None)
+    if hasattr(libc, "malloc_trim"):
+        libc.malloc_trim(0)
 
 
 def mix64(h: np.ndarray) -> np.ndarray:

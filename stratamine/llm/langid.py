@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import mix64, reuse_memory
+from .common import mix64, working_memory
 
 ORDER, SAMPLE = 4, 2000
 CALIBRATION, SLACK, LEAST_FENCE = 0.999, 1.5, 8.0
@@ -272,14 +272,14 @@ def identify(docs: DataFrame, model: Model, text_col: str = "text") -> DataFrame
     text_at = names.index(text_col)
 
     def run(batches):
-        reuse_memory()
         m = given.value
-        for batch in batches:
-            for at in range(0, batch.num_rows, 500):
-                part = batch.slice(at, 500)
-                got = m.predict(part.column(text_at).cast(pa.string()).to_pylist())
-                cols = [pa.array([g[j] for g in got], {"string": pa.string(), "double": pa.float64(), "boolean": pa.bool_()}[kind]) for j, (_, kind) in enumerate(RESULTS)]
-                yield pa.RecordBatch.from_arrays([*part.columns, *cols], [*names, *(n for n, _ in RESULTS)])
+        with working_memory():
+            for batch in batches:
+                for at in range(0, batch.num_rows, 500):
+                    part = batch.slice(at, 500)
+                    got = m.predict(part.column(text_at).cast(pa.string()).to_pylist())
+                    cols = [pa.array([g[j] for g in got], {"string": pa.string(), "double": pa.float64(), "boolean": pa.bool_()}[kind]) for j, (_, kind) in enumerate(RESULTS)]
+                    yield pa.RecordBatch.from_arrays([*part.columns, *cols], [*names, *(n for n, _ in RESULTS)])
 
     fields = {f.name: f.dataType.simpleString() for f in docs.schema.fields}
     schema = ", ".join([*(f"`{n}` {fields[n]}" for n in names), *(f"{n} {kind}" for n, kind in RESULTS)])

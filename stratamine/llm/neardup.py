@@ -5,21 +5,29 @@ shingles, banded, verified by exact weighted Jaccard similarity.
 * Weight = term frequency x (1 + idf), where idf = ln(N / df) / ln(N / floor), held to 0..1.
   Document frequencies of all documents are counted in a hashed table of fixed size
   (``TABLE`` counters, merged as a tree), which is broadcast as one byte a counter: its size does
-  not depend on the data. A frequency under ``DF_FLOOR`` of the documents counts as the floor.
+  not depend on the data. What other shingles add to a counter is in the mean (shingles a document
+  / ``TABLE``) of the documents, at any number of documents; frequencies under ``DF_FLOOR``, which
+  lies above that for documents of up to about 800 shingles, count as the floor.
 * Each of ``SAMPLES`` samples picks the shingle of least a, where for weight w
-  t = floor(ln w / r + b), ln a = ln c - r (t - b + 1), with r, c ~ Gamma(2, 1) and b uniform, all
-  drawn by hash of the shingle and the sample; the sample is (shingle, t).
-* Texts are the nodes, so exact copies are one node. Texts that share a band first meet the band's
-  leader, the text of least hash. A leader has then met its whole bucket and leaves it; while a
-  bucket holds texts not yet connected, more leaders are drawn from it, of the smallest classes
-  first, and meet the texts of other classes. It ends when any two texts that share a band are
-  connected or were compared: pairs grow with a bucket times its texts outside its largest class.
-* A pair whose samples agree enough is verified exactly; verified pairs are joined to classes by
-  alternating star contraction, in tables.
+  t = floor(ln w / r + b), ln a = ln c - r (t - b + 1), with r, c ~ Gamma(2, 1) and b uniform;
+  the sample is (shingle, t). The draws come from a pool of ``DRAWS`` (r, c, b), picked by hash of
+  the shingle and the sample: of n shingles n / ``DRAWS`` share a draw with a given one, and these
+  ties go to the smaller hash, so a sample is still the same for equal weighted sets.
+* Texts are the nodes, so exact copies are one node. Texts that share a band (``BAND`` samples)
+  first meet the band's leader, the text of least hash; verified pairs are joined to classes.
+* What is left are bands whose other texts are of several classes. In bands of up to ``SMALL``
+  texts all pairs of different classes are compared. Texts of larger bands are joined by their
+  prefixes: with shingles in order of document frequency, two texts of similarity 0.8 or more
+  must share a shingle of those that begin the first fifth of their weight, and these are the
+  rare ones, not the common passage that made the band large. No pair of such a band is lost,
+  and texts that only share a template are hardly ever compared.
+* A pair is verified if its weights allow the similarity and its samples agree enough. Verified
+  pairs are joined to classes by alternating star contraction, in tables.
 
 Defined results: null texts are alone; equal texts (empty ones too) are one class; texts without
 a word match only equal texts; repeated rows are copies; a null id sorts last; other columns are
-ignored. ``class_id`` is the least id of the class.
+ignored (``keep_one`` passes them through, whatever their names). ``class_id`` is the least id of
+the class.
 """
 
 from __future__ import annotations
@@ -29,20 +37,21 @@ import zlib
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import RollingNames, mix64, reuse_memory, save_table
+from .common import RollingNames, mix64, save_table, working_memory
 
 WORDS, SIMILARITY = 5, 0.8
 SAMPLES, BAND = 64, 4
 STEP = 1024  # shingles drawn for at once
 #: Pairs whose samples agree less than this are not verified: over 3 standard deviations below 0.8.
 AGREEMENT = 0.6
-TABLE, SLICES, DF_FLOOR = 1 << 21, 64, 0.002
+TABLE, SLICES, DF_FLOOR = 1 << 22, 64, 0.0002
+TABLE_SHIFT = np.uint64(64 - 22)
 IDF_LEVELS = 32
-#: Leaders of a bucket: the first round has one, each later one GROWS times as many up to LEADERS.
-GROWS, LEADERS, SALTS = 4, 1000, 16
+#: Texts compared pair by pair in one group; larger groups are split into cells of about this size.
+SMALL = 32
 DRAWS = 1 << 16
 FAN_IN = 64
 
@@ -70,8 +79,20 @@ class Weights:
     def __init__(self, levels: bytes):
         self.factor = 1 + np.frombuffer(levels, np.uint8) / IDF_LEVELS
 
+    def factors(self, names: np.ndarray) -> np.ndarray:
+        return self.factor[(names >> TABLE_SHIFT).astype(np.int64)]
+
     def of(self, names: np.ndarray, counts: np.ndarray) -> np.ndarray:
-        return counts * self.factor[(names >> np.uint64(43)).astype(np.int64)]
+        return counts * self.factors(names)
+
+    def prefix(self, names: np.ndarray, counts: np.ndarray) -> np.ndarray:
+        """The shingles, rarest first, from each of which on there is weight enough for a
+        similarity of ``SIMILARITY``: texts that alike share one of them."""
+        factor = self.factors(names)
+        order = np.lexsort((names, -factor))
+        weight = (counts * factor)[order]
+        left = weight[::-1].cumsum()[::-1]  # weight from each shingle on
+        return names[order][left >= SIMILARITY * weight.sum() * (1 - 1e-9)]
 
 
 class Sampler:
@@ -132,7 +153,21 @@ class Sampler:
                 taken[where] = t[at_draw[where, place[where]]] if tabled else t[where, place[where]]
         taken = taken.astype(np.int64).view(np.uint64)
         shingle = best & np.uint64((1 << (64 - self.BITS)) - 1)
-        return (mix64(shingle * np.uint64(0x9E3779B97F4A7C15) ^ taken) >> np.uint64(32)).astype(np.uint32).view(np.int32)
+        return mix64(shingle * np.uint64(0x9E3779B97F4A7C15) ^ taken)
+
+
+def bands_of(samples: np.ndarray) -> np.ndarray:
+    """Names of ``BAND`` samples each, side by side."""
+    parts = samples.reshape(-1, BAND)
+    name = np.arange(1, len(parts) + 1, dtype=np.uint64)
+    for k in range(BAND):
+        name = mix64(name * np.uint64(0x9E3779B97F4A7C15) ^ parts[:, k])
+    return name.view(np.int64)
+
+
+def marks_of(samples: np.ndarray) -> np.ndarray:
+    """A byte of each sample: unequal samples have equal marks once in 256."""
+    return (samples & np.uint64(255)).astype(np.uint8).view(np.int8)
 
 
 def similarity(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray]) -> float:
@@ -149,13 +184,13 @@ def document_frequencies(docs: DataFrame, text_col: str) -> tuple[bytes, int]:
     width = TABLE // SLICES
 
     def count(batches):
-        reuse_memory()
         shingles, table, n = Shingles(), np.zeros(TABLE, np.uint32), 0
-        for batch in batches:
-            for text in batch.column(0).to_pylist():
-                names = shingles.of(text)[0]
-                np.add.at(table, (names >> np.uint64(43)).astype(np.int64), np.uint32(1))
-                n += 1
+        with working_memory():
+            for batch in batches:
+                for text in batch.column(0).to_pylist():
+                    names = shingles.of(text)[0]
+                    np.add.at(table, (names >> TABLE_SHIFT).astype(np.int64), np.uint32(1))
+                    n += 1
         if n:
             yield pa.RecordBatch.from_pydict({"slice": pa.array(range(SLICES), pa.int32()), "part": pa.array([0] * SLICES, pa.int32()), "n": pa.array([n] * SLICES, pa.int64()), "counts": [zlib.compress(table[i * width : (i + 1) * width].astype(np.uint64).tobytes(), 1) for i in range(SLICES)]})
 
@@ -208,41 +243,43 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     return now.select(F.col("u").alias("node"), F.col("v").alias("root")).unionByName(roots)
 
 
-def _bands(nodes: DataFrame) -> DataFrame:
-    """``band, node``: names of ``BAND`` samples each, side by side."""
-    starts = F.sequence(F.lit(1), F.lit(SAMPLES - BAND + 1), F.lit(BAND))
-    name = F.transform(starts, lambda i: F.xxhash64(F.lit(0), i, F.slice("samples", i, BAND)))
-    return nodes.where(F.size("samples") > 0).select("node", F.explode(name).alias("band"))
-
-
-def _leaders(bands: DataFrame) -> DataFrame:
-    """``band, leader`` of the bands with several nodes: the node of least hash."""
-    order = F.struct(F.xxhash64(F.lit(0), "node").alias("h"), "node")
-    lead = bands.groupBy("band").agg(F.min(order).alias("lead"), F.count(F.lit(1)).alias("n")).where("n > 1")
-    return lead.select("band", F.col("lead.node").alias("leader"))
-
-
-def _agree(x: str, y: str) -> Column:
-    equal = F.size(F.filter(F.zip_with(x, y, lambda i, j: i == j), lambda e: e))
-    return equal >= math.ceil(AGREEMENT * SAMPLES)
-
-
-def _unsettled(active: DataFrame, roots: DataFrame) -> DataFrame:
-    """``band, node, root, size`` of the bands whose nodes are of several classes; ``size`` is the
-    number of the band's nodes in the class."""
-    rows = active.select("band", "node").join(roots.withColumnRenamed("root", "r"), "node", "left").select("band", "node", F.coalesce("r", "node").alias("root"))
-    sizes = rows.groupBy("band", "root").agg(F.count(F.lit(1)).alias("size"))
-    several = sizes.groupBy("band").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("band")
-    return rows.join(several, "band", "left_semi").join(sizes, ["band", "root"]).select("band", "node", "root", "size")
-
-
-def _meet(active: DataFrame, lead: DataFrame, nodes: DataFrame) -> DataFrame:
-    """``a, b``: leaders and the nodes of their bands in other classes, if their samples agree enough."""
-    lead = lead.join(nodes, "node").select("band", F.col("node").alias("leader"), F.col("root").alias("other"), F.col("samples").alias("theirs"))
-    lead = lead.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
-    rows = active.join(nodes, "node").withColumn("salt", F.pmod(F.xxhash64("node"), F.lit(SALTS)).cast("int"))
-    pairs = rows.join(lead, ["band", "salt"]).where("root != other").where(_agree("samples", "theirs"))
-    return pairs.select(F.least("node", "leader").alias("a"), F.greatest("node", "leader").alias("b")).distinct()
+def _agree(x: Column, y: Column) -> Column:
+    """Whether weights and samples of two ``sign`` structs leave a similarity of 0.8 possible."""
+    equal = F.aggregate(F.zip_with(x["marks"], y["marks"], lambda i, j: F.when(i == j, 1).otherwise(0)), F.lit(0), lambda n, e: n + e)
+    fits = F.least(x["weight"], y["weight"]) >= SIMILARITY * (1 - 1e-9) * F.greatest(x["weight"], y["weight"])
+    return F.when(fits, equal).otherwise(0) >= math.ceil(AGREEMENT * SAMPLES)
+
+
+def _cross_pairs(rows: DataFrame) -> DataFrame:
+    """``a, b``: pairs of nodes of different classes that share a ``group`` and may be alike.
+
+    ``rows`` are ``group, node, root, sign``. Nodes outside a group's largest class are dealt to
+    blocks of about ``SMALL``, those of the largest class too; a cell is a pair of blocks, none
+    of them both of the largest class. So no task holds a large group, and rows grow with the
+    nodes times the blocks they must meet."""
+    spark = rows.sparkSession
+    sizes = rows.groupBy("group", "root").agg(F.count(F.lit(1)).alias("n"))
+    sizes = sizes.groupBy("group").agg(F.max(F.struct("n", "root")).alias("big"), F.sum("n").alias("all")).where("big.n < `all`")
+    blocks = lambda n: F.ceil(n / SMALL).cast("int")
+    sizes = sizes.select("group", F.col("big.root").alias("largest"), blocks(F.col("big.n")).alias("n_in"), blocks(F.col("all") - F.col("big.n")).alias("n_out"))
+    dealt = rows.join(sizes, "group").withColumn("inside", F.col("root") == F.col("largest"))
+    mine = F.pmod(F.xxhash64("node"), F.when(F.col("inside"), F.col("n_in")).otherwise(F.col("n_out"))).cast("int")
+    dealt = dealt.withColumn("block", mine)
+    span = lambda n: F.sequence(F.lit(0), n - 1)
+    # Cells: (block outside, block inside) and (block outside, later or same block outside).
+    met = F.transform(span(F.col("n_out")), lambda i: F.struct(i.alias("i"), F.col("block").alias("j"), F.lit(True).alias("mixed")))
+    meets = F.transform(span(F.col("n_in")), lambda j: F.struct(F.col("block").alias("i"), j.alias("j"), F.lit(True).alias("mixed")))
+    own = F.transform(span(F.col("n_out")), lambda j: F.struct(F.least(F.col("block"), j).alias("i"), F.greatest(F.col("block"), j).alias("j"), F.lit(False).alias("mixed")))
+    cells = dealt.select("group", "node", "root", "sign", "inside", "block", F.explode(F.when(F.col("inside"), met).otherwise(F.concat(meets, own))).alias("cell"))
+    side = F.when(F.col("cell.mixed"), F.col("inside")).otherwise(F.col("block") == F.col("cell.j"))
+    member = F.struct("node", "root", "sign", side.alias("second"), "block")
+    cells = cells.groupBy("group", "cell").agg(F.collect_list(member).alias("members"))
+    one = cells.select("cell", "members", F.explode("members").alias("x"))
+    one = one.where(~F.col("x.second") | (~F.col("cell.mixed") & (F.col("cell.i") == F.col("cell.j"))))
+    same = ~F.col("cell.mixed") & (F.col("cell.i") == F.col("cell.j"))
+    found = F.filter("members", lambda y: F.when(same, y["node"] > F.col("x.node")).otherwise(y["second"]) & (y["root"] != F.col("x.root")) & _agree(F.col("x.sign"), y["sign"]))
+    pairs = one.select("x.node", F.explode(found).alias("y")).select("node", F.col("y.node").alias("other"))
+    return save_table(spark, pairs.select(F.least("node", "other").alias("a"), F.greatest("node", "other").alias("b")).distinct(), "pairs")
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -252,23 +289,33 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     text = F.col(text_col).cast("string")
     base = docs.select(F.col(id_col).alias("id"), F.unhex(F.md5(text.cast("binary"))).alias("node"), text.alias("text"))
     levels = spark.sparkContext.broadcast(document_frequencies(base, "text")[0])
-
     id_type = base.schema["id"].dataType.simpleString()
 
     def sample(batches):
-        reuse_memory()
         shingles, weights, sampler = Shingles(), Weights(levels.value), Sampler()
-        for batch in batches:
-            for at in range(0, batch.num_rows, 500):
-                part = batch.slice(at, 500)
-                found = []
-                for t in part.column(2).to_pylist():
-                    names, counts = shingles.of(t)
-                    found.append(sampler.samples(names, weights.of(names, counts)) if len(names) else np.empty(0, np.int32))
-                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(found, pa.list_(pa.int32()))], ["id", "node", "samples"])
-
-    signed = save_table(spark, base.mapInArrow(sample, f"id {id_type}, node binary, samples array<int>"), "samples")
-    nodes = save_table(spark, signed.where("node is not null").groupBy("node").agg(F.first("samples").alias("samples")), "nodes")
+        none = np.empty(0, np.int64), np.empty(0, np.int8), 0.0
+
+        def signed(text):
+            names, counts = shingles.of(text)
+            if not len(names):
+                return none
+            mine = weights.of(names, counts)
+            found = sampler.samples(names, mine)
+            return bands_of(found), marks_of(found), float(mine.sum())
+
+        with working_memory():
+            for batch in batches:
+                for at in range(0, batch.num_rows, 500):
+                    part = batch.slice(at, 500)
+                    got = [signed(t) for t in part.column(2).to_pylist()]
+                    cols = [pa.array([g[0] for g in got], pa.list_(pa.int64())), pa.array([g[1] for g in got], pa.list_(pa.int8())), pa.array([g[2] for g in got])]
+                    yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), *cols], ["id", "node", "bands", "marks", "weight"])
+
+    signed = base.mapInArrow(sample, f"id {id_type}, node binary, bands array<long>, marks array<tinyint>, weight double")
+    signed = save_table(spark, signed, "samples")
+    nodes = signed.where("node is not null and size(bands) > 0").select("node", "bands", F.struct("marks", "weight").alias("sign"))
+    nodes = save_table(spark, nodes.dropDuplicates(["node"]), "nodes")
+    signs = nodes.select("node", "sign")
 
     def verify(batches):
         shingles, weights = Shingles(), Weights(levels.value)
@@ -289,37 +336,57 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
         both = both.join(texts.select(F.col("node").alias("a"), F.col("text").alias("a_text")), "a").select("a", "b", "a_text", "b_text")
         return save_table(spark, both.mapInArrow(verify, "a binary, b binary, alike boolean").where("alike").select("a", "b"), "alike")
 
-    bands = _bands(nodes)
-    lead = _leaders(bands)
-    pairs = bands.join(lead, "band").where("node != leader").select(F.least("node", "leader").alias("a"), F.greatest("node", "leader").alias("b")).distinct()
+    # Every text of a band against the band's leader.
+    bands = nodes.select("node", F.explode("bands").alias("band"))
+    order = F.struct(F.xxhash64(F.lit(0), "node").alias("h"), "node")
+    lead = bands.groupBy("band").agg(F.min(order).alias("lead"), F.count(F.lit(1)).alias("n")).where("n > 1").select("band", F.col("lead.node").alias("leader"))
+    shared = save_table(spark, bands.join(lead, "band"), "shared-bands")
+    pairs = shared.where("node != leader").select(F.least("node", "leader").alias("a"), F.greatest("node", "leader").alias("b")).distinct()
     for side in ("a", "b"):
-        pairs = pairs.join(nodes.select(F.col("node").alias(side), F.col("samples").alias(f"{side}_samples")), side)
-    tried = save_table(spark, pairs.where(_agree("a_samples", "b_samples")).select("a", "b"), "pairs")
-    # Texts that may ever be verified: those in a shared band.
-    needed = bands.join(lead, "band", "left_semi").select("node").distinct()
+        pairs = pairs.join(signs.select(F.col("node").alias(side), F.col("sign").alias(f"sign_{side}")), side)
+    tried = save_table(spark, pairs.where(_agree(F.col("sign_a"), F.col("sign_b"))).select("a", "b"), "pairs")
+    needed = shared.select("node").distinct()  # texts that may ever be verified
     texts = base.where("node is not null").select("node", "text").join(needed, "node", "left_semi")
     texts = save_table(spark, texts.dropDuplicates(["node"]), "texts")
-    linked = alike(tried)
-    roots = save_table(spark, components(linked), "roots")
+    roots = save_table(spark, components(alike(tried)), "roots")
 
-    active, many = bands.join(lead, "band").where("node != leader"), GROWS
-    while True:
-        active = save_table(spark, _unsettled(active, roots), "active")
-        if active.isEmpty():
-            break
-        first = Window.partitionBy("band").orderBy("size", F.xxhash64(F.lit(many), "node"), "node")
-        lead = active.withColumn("at", F.row_number().over(first)).where(F.col("at") <= many).drop("at")
-        lead = save_table(spark, lead, "leaders")
-        pairs = save_table(spark, _meet(active, lead, nodes).join(tried, ["a", "b"], "left_anti"), "pairs")
-        tried = tried.unionByName(pairs)
-        good = alike(pairs)
-        if not good.isEmpty():
-            linked = linked.unionByName(good)
-            roots = save_table(spark, components(linked), "roots")
-        active, many = active.join(lead.select("band", "node"), ["band", "node"], "left_anti"), min(many * GROWS, LEADERS)
+    # The other texts of a band, where they are of several classes.
+    rows = shared.where("node != leader").select("band", "node").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    sizes = rows.groupBy("band").agg(F.count(F.lit(1)).alias("n"), F.min("root").alias("low"), F.max("root").alias("high")).where("low != high")
+    open_bands = save_table(spark, rows.join(sizes.select("band", "n"), "band"), "open-bands")
+    small = open_bands.where(F.col("n") <= SMALL).join(signs, "node").select(F.col("band").alias("group"), "node", "root", "sign")
+    more = _cross_pairs(small)
+
+    def prefixes(batches):
+        shingles, weights = Shingles(), Weights(levels.value)
+        with working_memory():
+            for batch in batches:
+                for at in range(0, batch.num_rows, 200):
+                    part = batch.slice(at, 200)
+                    found = [weights.prefix(*shingles.of(t)) for t in part.column(1).to_pylist()]
+                    keys = np.repeat(part.column(0).to_numpy(zero_copy_only=False), [len(f) for f in found])
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found).view(np.int64)), pa.array(keys)], ["group", "key"])
+
+    # Rows of two numbers are counted first; nodes join the shingles that several texts begin with.
+    # Nodes whose keys clash only make more pairs to verify.
+    hot = save_table(spark, open_bands.where(F.col("n") > SMALL).select("node", "root").distinct(), "hot")
+    key = F.xxhash64(F.lit(9), "node").alias("key")
+    first = texts.join(hot, "node", "left_semi").select(key, "text").mapInArrow(prefixes, "group long, key long")
+    first = save_table(spark, first, "prefixes")
+    common = first.groupBy("group").agg(F.min("key").alias("low"), F.max("key").alias("high")).where("low != high").select("group")
+    known = hot.join(signs, "node").select(key, "node", "root", "sign")
+    met = first.join(common, "group", "left_semi").join(known, "key").select("group", "node", "root", "sign")
+    more = more.unionByName(_cross_pairs(met)).distinct().join(tried, ["a", "b"], "left_anti")
+    good = alike(save_table(spark, more, "pairs"))
+
+    # Classes of classes.
+    for side in ("a", "b"):
+        good = good.join(roots.select(F.col("node").alias(side), F.col("root").alias(f"root_{side}")), side, "left").withColumn(side, F.coalesce(f"root_{side}", side))
+    merged = components(good.select("a", "b")).select(F.col("node").alias("root"), F.col("root").alias("top"))
 
     # Null texts have no node: each row is its own class.
     rows = signed.select("id", "node").where("node is not null").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    rows = rows.join(merged, "root", "left").select("id", "node", F.coalesce("top", "root").alias("root"))
     rows = save_table(spark, rows, "rooted")
     classes = rows.groupBy("root").agg(F.min("id").alias("class_id"), F.count(F.lit(1)).alias("class_rows"))
     out = rows.join(classes, "root").select("id", "node", "class_id", "class_rows")
@@ -330,9 +397,8 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row of each class: the least id (of repeated rows with it, one). Null texts stay."""
     classes = near_duplicates(docs, id_col, text_col)
-    heads = classes.where(F.col("node").isNotNull() & F.col("id").eqNullSafe(F.col("class_id"))).select(F.col("id").alias("__id"), F.col("node").alias("__node")).distinct()
-    mine = docs.withColumns({"__id": F.col(id_col), "__node": F.unhex(F.md5(F.col(text_col).cast("string").cast("binary")))})
-    heads = heads.withColumnsRenamed({"__id": "__head", "__node": "__head_node"})
-    met = mine.where("__node is not null").join(heads, F.col("__id").eqNullSafe(F.col("__head")) & (F.col("__node") == F.col("__head_node")), "left_semi")
-    met = met.dropDuplicates(["__id", "__node"])
-    return met.unionByName(mine.where("__node is null")).drop("__id", "__node")
+    heads = classes.where(F.col("node").isNotNull() & F.col("id").eqNullSafe(F.col("class_id"))).select(F.col("id").alias("head"), F.col("node").alias("head_node")).distinct()
+    mine = docs.select(F.struct("*").alias("row"), F.col(id_col).alias("id"), F.unhex(F.md5(F.col(text_col).cast("string").cast("binary"))).alias("node"))
+    met = mine.where("node is not null").join(heads, F.col("id").eqNullSafe(F.col("head")) & (F.col("node") == F.col("head_node")), "left_semi")
+    met = met.dropDuplicates(["id", "node"])
+    return met.unionByName(mine.where("node is null")).select("row.*")

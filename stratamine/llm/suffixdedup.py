@@ -37,7 +37,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import RollingNames, mix64, reuse_memory, save_table
+from .common import RollingNames, mix64, save_table, working_memory
 
 CHUNK = 1 << 17  # bytes of text handled at once
 PLACE = np.uint64((1 << 21) - 1)
@@ -125,8 +125,11 @@ def _tail(distance: np.ndarray, size: np.ndarray) -> np.ndarray:
 
 def _find_runs(length: int):
     def run(batches):
-        reuse_memory()
         roller = _rollers()[0]
+        with working_memory():
+            yield from found(batches, roller)
+
+    def found(batches, roller):
         for batch in batches:
             k1, k2 = (batch.column(i).to_numpy(zero_copy_only=False) for i in (0, 1))
             for lo in range(0, batch.num_rows, 500):
@@ -155,8 +158,11 @@ def _find_windows(length: int, banded: bool):
     """Bands of runs, or single windows of bands, from their bytes."""
 
     def run(batches):
-        reuse_memory()
         rollers = _rollers()
+        with working_memory():
+            yield from found(batches, rollers)
+
+    def found(batches, rollers):
         for batch in batches:
             for lo in range(0, batch.num_rows, 500):
                 part = batch.slice(lo, 500)

@@ -60,7 +60,7 @@ def test_bpe(spark, odd):
         want = sorted((len(ids := known.encode_ordinary(t)), hashlib.sha256(",".join(map(str, ids)).encode()).hexdigest(), hashlib.sha256(t.encode()).hexdigest()) for t in texts)
         got = bpe.encode_documents(df, vocabulary_path(), with_ids=False).collect()
         assert sorted((r["n_tokens"], r["ids_sha256"], r["decoded_sha256"]) for r in got) == want
-    enc, rng = bpe.encoder(vocabulary_path()), random.Random(2)
+    enc, rng = bpe.BatchEncoder(vocabulary_path()), random.Random(2)
     alphabet = "ab 's'tdre\n\t  éñ日本1２½'ll'vem!?'\r\ń\U0001f600\x1c\x85"
     for _ in range(3000):
         s = "".join(rng.choice(alphabet) for _ in range(rng.randint(0, 25)))
