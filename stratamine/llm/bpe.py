@@ -21,7 +21,7 @@ from __future__ import annotations
 
 import base64
 import hashlib
-from itertools import chain
+from itertools import chain, islice
 
 import numpy as np
 import pyarrow as pa
@@ -35,8 +35,8 @@ WHITE_SPACE = [*range(9, 14), 32, 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x
 #: The pattern's short endings after an apostrophe (fixed values).
 ENDINGS = ("s", "t", "re", "ve", "m", "ll", "d")
 SPACE, LETTER, NUMBER, OTHER = 0, 1, 2, 3
-#: Pieces and pairs remembered within a task: about 16 MB and 8 MB at most, whatever it reads.
-CACHE_PIECES, CACHED_BYTES, KNOWN_PAIRS = 60_000, 64, 80_000
+#: Pieces and pairs remembered within a task, whatever it reads: about 90 MB and 30 MB at most.
+CACHE_PIECES, CACHED_BYTES, KNOWN_PAIRS = 400_000, 64, 300_000
 
 
 PAIR = 20  # two ids in one integer key
@@ -240,8 +240,8 @@ class BatchEncoder:
         cuts.append(len(raw))
         pieces = [raw[a:b] for a, b in zip(cuts, cuts[1:])]
         cache = self.cache
-        if len(cache) > CACHE_PIECES:
-            cache.clear()
+        if len(cache) > CACHE_PIECES:  # the older half goes
+            self.cache = cache = dict(islice(cache.items(), CACHE_PIECES // 2, None))
         try:
             return list(chain.from_iterable(map(cache.__getitem__, pieces)))
         except KeyError:
