@@ -1,26 +1,27 @@
 """Quality rules with thresholds that adapt to language and source.
 
 Measures are taken of each whole text. For each (language, source) a mergeable sketch of each
-rate is kept: counts by logarithmic bin, of relative width ``GROWTH``, so quantiles are right to
-that factor, sketches add up exactly and in any order, and their size is bounded by the number
-of bins. Sketches of sources with fewer than ``FEW`` documents are merged into their language's.
-A document fails where a rate lies beyond its group's fence, upper quartile + ``REACH`` x
-(upper - lower quartile), held between a rail under which nothing fails and one over which
-everything does. The thresholds are joined to the documents; the join is broadcast when the groups
-number ``MAX_BROADCAST`` or less and left to Spark beyond that.
-
-Only DataFrame functions are used.
+rate is kept: counts by bins of a power of two cut in ``CUTS``, so quantiles are right to one part
+in ``CUTS``, sketches add up exactly and in any order, and their size is bounded by the number of
+bins. Sketches of sources with fewer than ``FEW`` documents are merged into their language's.
+A document fails where a rate lies beyond its group's fence on the scale of logarithms: the upper
+quartile times (upper / lower quartile) to the power ``REACH``. No rate has a fixed cutoff: counts
+are smoothed by half a count, so a group in which nearly all documents have none still has a
+spread, that of what its documents' lengths can tell; a spread under the rate's least one (a group
+of texts all alike) counts as that. The thresholds are joined to the documents; the join is
+broadcast when the groups number ``MAX_BROADCAST`` or less and left to Spark beyond that.
+
+Only DataFrame functions are used. Bins and fences take exact arithmetic only, so other engines
+find the same verdicts.
 
 Defined results: null texts have no words and fail; words are split at the six ASCII white space
 characters; null languages and sources are groups of their own; repeated rows count each; an
-empty table gives an empty result; other columns pass through ``filter_documents`` unchanged.
-Windows of three words are compared by 64-bit hash.
+empty table gives an empty result; other columns, whatever their names, pass through
+``filter_documents`` unchanged. Windows of three words are compared by 64-bit hash.
 """
 
 from __future__ import annotations
 
-import math
-
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -28,9 +29,9 @@ from .common import save_table
 
 SEPARATORS = " \t\n\x0b\f\r"
 SYMBOLS = "#*$%&|<>"
-GROWTH, FEW, REACH = 1.02, 50, 6.0
-#: Rate: (lower rail, upper rail). Fixed rails; between them the fence of the group decides.
-RATES = {"symbol_rate": (0.10, 0.50), "dup_line_rate": (0.30, 0.70), "repeat_rate": (0.30, 0.50), "word_length": (12.0, 30.0)}
+CUTS, FEW = 64, 50
+#: Rate: (reach, least spread).
+RATES = {"symbol_rate": (2, 2.0), "dup_line_rate": (3, 2.0), "repeat_rate": (4, 2.5), "word_length": (5, 1.05)}
 MAX_BROADCAST = 100_000
 FEW_VALUES = 32
 
@@ -68,14 +69,28 @@ def measured(docs: DataFrame, text_col: str = "text") -> DataFrame:
 
 
 def _rates() -> dict[str, Column]:
-    words = F.greatest(F.col("n_words"), F.lit(1)).cast("double")
-    return {"symbol_rate": F.col("n_symbols") / F.greatest(F.col("word_chars"), F.lit(1)), "dup_line_rate": F.col("n_dup_lines") / F.greatest(F.col("n_lines"), F.lit(1)), "repeat_rate": F.col("n_repeat_words") / words, "word_length": F.col("word_chars") / words}
+    smooth = lambda n, of: (F.col(n) + F.lit(0.5)) / (F.col(of) + F.lit(1.0))
+    length = F.greatest(F.col("word_chars"), F.lit(1)).cast("double") / F.greatest(F.col("n_words"), F.lit(1))
+    return {"symbol_rate": smooth("n_symbols", "word_chars"), "dup_line_rate": smooth("n_dup_lines", "n_lines"), "repeat_rate": smooth("n_repeat_words", "n_words"), "word_length": length}
+
+
+def _bin(x: Column) -> Column:
+    """The bin of a positive number: its power of two and the cut of it; a logarithm that is off in
+    its last place is put right."""
+    near = F.floor(F.log2(x)).cast("int")
+    scaled = x / F.pow(F.lit(2.0), near)
+    power = F.when(scaled < 1, near - 1).when(scaled >= 2, near + 1).otherwise(near)
+    return (power * CUTS + F.floor((x / F.pow(F.lit(2.0), power) - 1) * CUTS)).cast("int")
+
+
+def _middle(b: Column) -> Column:
+    power = F.floor(b / CUTS)
+    return F.pow(F.lit(2.0), power) * (1 + (b - power * CUTS + F.lit(0.5)) / CUTS)
 
 
 def sketches(rows: DataFrame) -> DataFrame:
     """``lang, source, rate, bin, n``: the sketches, one row a bin. Rows with ``base_failed`` don't count."""
-    zero = -10_000
-    bins = [F.struct(F.lit(r).alias("rate"), F.when(F.col(r) <= 1e-6, zero).otherwise(F.floor(F.log(F.col(r)) / math.log(GROWTH))).cast("int").alias("bin")) for r in RATES]
+    bins = [F.struct(F.lit(r).alias("rate"), _bin(F.col(r)).alias("bin")) for r in RATES]
     rows = rows.where(~F.col("base_failed")).select("lang", "source", F.explode(F.array(*bins)).alias("b")).select("lang", "source", "b.*")
     return rows.groupBy("lang", "source", "rate", "bin").agg(F.count(F.lit(1)).alias("n"))
 
@@ -91,10 +106,15 @@ def thresholds(sketch: DataFrame, groups: DataFrame) -> DataFrame:
         by = Window.partitionBy(*keys, "rate")
         s = s.groupBy(*keys, "rate", "bin").agg(F.sum("n").alias("n"))
         s = s.withColumns({"upto": F.sum("n").over(by.orderBy("bin")), "all": F.sum("n").over(by)})
-        value = F.when(F.col("bin") == -10_000, 0.0).otherwise(F.pow(F.lit(GROWTH), F.col("bin") + 0.5))
-        quantile = lambda q: F.min(F.when(F.col("upto") >= q * F.col("all"), value))
-        s = s.groupBy(*keys, "rate").agg(quantile(0.25).alias("low"), quantile(0.75).alias("high"), F.max("all").alias("all"))
-        return s.withColumn("fence", F.col("high") + REACH * (F.col("high") - F.col("low")))
+        quarter = lambda q: _middle(F.min(F.when(4 * F.col("upto") >= q * F.col("all"), F.col("bin"))))
+        s = s.groupBy(*keys, "rate").agg(quarter(1).alias("low"), quarter(3).alias("high"), F.max("all").alias("all"))
+        fence = F.lit(None).cast("double")
+        for r, (reach, least) in RATES.items():
+            spread, value = F.greatest(F.col("high") / F.col("low"), F.lit(least)), F.col("high")
+            for _ in range(reach):
+                value = value * spread
+            fence = F.when(F.col("rate") == r, value).otherwise(fence)
+        return s.withColumn("fence", fence)
 
     def wide(s: DataFrame, keys: list[str], tag: str) -> DataFrame:
         return s.groupBy(*keys).agg(*(F.max(F.when(F.col("rate") == r, F.col("fence"))).alias(f"{tag}_{r}") for r in RATES), F.max("all").alias(f"{tag}_n"))
@@ -103,7 +123,8 @@ def thresholds(sketch: DataFrame, groups: DataFrame) -> DataFrame:
     tongue = wide(fences(sketch, "lang"), ["lang"], "lang").withColumnsRenamed({"lang": "lang_lang"})
     out = groups.join(own, F.col("lang").eqNullSafe(F.col("own_lang")) & F.col("source").eqNullSafe(F.col("own_source")), "left")
     out = out.join(tongue, F.col("lang").eqNullSafe(F.col("lang_lang")), "left")
-    limit = lambda r: F.greatest(F.lit(RATES[r][0]), F.least(F.lit(RATES[r][1]), F.coalesce(F.when(F.col("own_n") >= FEW, F.col(f"own_{r}")), F.col(f"lang_{r}"), F.lit(RATES[r][1]))))
+    # Null where no document of the language passed the base rules: nothing is left to judge.
+    limit = lambda r: F.coalesce(F.when(F.col("own_n") >= FEW, F.col(f"own_{r}")), F.col(f"lang_{r}"))
     return out.select("lang", "source", *(limit(r).alias(f"max_{r}") for r in RATES))
 
 
@@ -129,11 +150,12 @@ def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_
     return rows.withColumn("kept", fits)
 
 
-def filter_documents(docs: DataFrame, id_col: str = "doc_id", **columns: str) -> DataFrame:
+def filter_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", source_col: str = "source") -> DataFrame:
     """The documents that pass. Ids tell rows apart; of rows with one id each passes or goes by
-    its own text where the verdicts differ."""
-    key = F.xxhash64(columns.get("text_col", "text"))
-    judged = judge(docs.withColumn("__id", F.struct(F.col(id_col).alias("id"), key.alias("text"))), id_col="__id", **columns)
-    passed = judged.where("kept").select(F.col("doc_id.id").alias("__keep"), F.col("doc_id.text").alias("__keep_text")).distinct()
-    same = F.col(id_col).eqNullSafe(F.col("__keep")) & (key == F.col("__keep_text"))
-    return docs.join(passed, same, "left_semi")
+    its own text, language and source where the verdicts differ."""
+    key = F.xxhash64(text_col, lang_col, source_col)
+    told = docs.select(F.struct(F.col(id_col).alias("id"), key.alias("key")).alias("id"), F.col(text_col).alias("text"), F.col(lang_col).alias("lang"), F.col(source_col).alias("source"))
+    passed = judge(told, "id").where("kept").select(F.col("doc_id.id").alias("pass_id"), F.col("doc_id.key").alias("pass_key")).distinct()
+    rows = docs.select(F.struct("*").alias("row"), F.col(id_col).alias("row_id"), key.alias("row_key"))
+    same = F.col("row_id").eqNullSafe(F.col("pass_id")) & (F.col("row_key") == F.col("pass_key"))
+    return rows.join(passed, same, "left_semi").select("row.*")

@@ -82,6 +82,71 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {f.__name__: f for f in (op1_exact_topk, op2_source_mixing, op3_bpe, op4_near_duplicates, op5_quality_rules, op6_toxicity, op7_chat_formatting, op8_language_id, op9_warc, op10_suffix_dedup, pipeline)}
 
+def _quality_sql() -> str:
+    """Measures, sketches, fences and verdicts; bins and fences by the same exact arithmetic."""
+    smooth = {"symbol_rate": ("n_symbols", "word_chars"), "dup_line_rate": ("n_dup_lines", "n_lines"), "repeat_rate": ("n_repeat_words", "n_words")}
+    rates = [f"({n} + 0.5::DOUBLE) / ({of} + 1.0::DOUBLE) AS {r}" for r, (n, of) in smooth.items()]
+    rates.append("greatest(word_chars, 1)::DOUBLE / greatest(n_words, 1) AS word_length")
+    values = " UNION ALL ".join(f"SELECT lang, source, '{r}' AS rate, {r} AS x FROM rated WHERE NOT base_failed" for r in quality.RATES)
+    middle = lambda b: f"pow(2.0::DOUBLE, floor({b} / {quality.CUTS}.0)) * (1 + ({b} - floor({b} / {quality.CUTS}.0) * {quality.CUTS} + 0.5) / {quality.CUTS})"
+    fence = " ".join(f"WHEN '{r}' THEN high" + f" * greatest(high / low, {least}::DOUBLE)" * reach for r, (reach, least) in quality.RATES.items())
+
+    def fences(name: str, keys: str) -> str:
+        return f"""
+{name}_bins AS (SELECT {keys}, rate, bin, sum(n) AS n FROM sketch GROUP BY ALL),
+{name}_run AS (
+  SELECT *, sum(n) OVER (PARTITION BY {keys}, rate ORDER BY bin) AS upto, sum(n) OVER (PARTITION BY {keys}, rate) AS total FROM {name}_bins
+), {name}_quarters AS (
+  SELECT {keys}, rate, min(CASE WHEN 4 * upto >= total THEN bin END) AS b1, min(CASE WHEN 4 * upto >= 3 * total THEN bin END) AS b3, max(total) AS total
+  FROM {name}_run GROUP BY ALL
+), {name}_fence AS (
+  SELECT {keys}, rate, total, CASE rate {fence} END AS fence
+  FROM (SELECT *, {middle("b1")} AS low, {middle("b3")} AS high FROM {name}_quarters)
+)"""
+
+    limit = "coalesce(CASE WHEN o.total >= %d THEN o.fence END, l.fence)" % quality.FEW
+    joins = " ".join(
+        f"LEFT JOIN (SELECT d.lang, d.source, {limit} AS top FROM (SELECT DISTINCT lang, source FROM rated) d"
+        f" LEFT JOIN (SELECT * FROM own_fence WHERE rate = '{r}') o ON o.lang IS NOT DISTINCT FROM d.lang AND o.source IS NOT DISTINCT FROM d.source"
+        f" LEFT JOIN (SELECT * FROM tongue_fence WHERE rate = '{r}') l ON l.lang IS NOT DISTINCT FROM d.lang) t_{r}"
+        f" ON t_{r}.lang IS NOT DISTINCT FROM r.lang AND t_{r}.source IS NOT DISTINCT FROM r.source"
+        for r in quality.RATES
+    )
+    fits = " AND ".join(f"coalesce(r.{r} <= t_{r}.top, false)" for r in quality.RATES)
+    return rf"""
+WITH d AS (SELECT row_number() OVER () AS rid, doc_id, lang, source, coalesce(text, '') AS t FROM documents),
+split AS (
+  SELECT *, regexp_extract_all(t, '[^\x20\x09-\x0D]+') AS words, string_split(t, chr(10)) AS every_line,
+    list_filter(string_split(t, chr(10)), lambda x: regexp_matches(x, '[^\x20\x09-\x0D]')) AS lines
+  FROM d
+), windows AS (
+  SELECT rid, i, words[i] || ' ' || words[i + 1] || ' ' || words[i + 2] AS g
+  FROM (SELECT rid, words, unnest(range(1, len(words) - 1)) AS i FROM split)
+), again AS (
+  SELECT rid, i FROM (SELECT rid, i, count(*) OVER (PARTITION BY rid, g) AS c FROM windows) WHERE c > 1
+), covered AS (
+  SELECT rid, count(DISTINCT p) AS n FROM (SELECT rid, unnest([i, i + 1, i + 2]) AS p FROM again) GROUP BY rid
+), counted AS (
+  SELECT doc_id, lang, source, len(words)::BIGINT AS n_words, len(every_line)::BIGINT AS n_lines,
+    length(regexp_replace(t, '[\x20\x09-\x0D]', '', 'g'))::BIGINT AS word_chars,
+    (length(t) - length(regexp_replace(t, '[#*$%&|<>]', '', 'g')))::BIGINT AS n_symbols,
+    (len(lines) - len(list_distinct(lines)))::BIGINT AS n_dup_lines, coalesce(c.n, 0)::BIGINT AS n_repeat_words
+  FROM split LEFT JOIN covered c USING (rid)
+), rated AS (
+  SELECT *, n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed, {", ".join(rates)} FROM counted
+), valued AS ({values}),
+near AS (SELECT *, floor(log2(x)) AS e FROM valued),
+exact AS (
+  SELECT *, CASE WHEN x / pow(2.0::DOUBLE, e) < 1 THEN e - 1 WHEN x / pow(2.0::DOUBLE, e) >= 2 THEN e + 1 ELSE e END AS power FROM near
+), sketch AS (
+  SELECT lang, source, rate, (power * {quality.CUTS} + floor((x / pow(2.0::DOUBLE, power) - 1) * {quality.CUTS}))::BIGINT AS bin, count(*) AS n
+  FROM exact GROUP BY ALL
+), {fences("own", "lang, source")}, {fences("tongue", "lang")}
+SELECT r.doc_id, r.n_words, r.word_chars, r.n_symbols, r.n_dup_lines, r.n_repeat_words, r.base_failed, NOT r.base_failed AND {fits} AS kept
+FROM rated r {joins}
+"""
+
+
 ORACLES = {
     "op1_exact_topk": """
 WITH v AS (
@@ -89,7 +154,7 @@ WITH v AS (
   WHERE vec_id IS NOT NULL AND embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR isnan(x) OR isinf(x))) = 0
 ), pairs AS (
   SELECT q.vec_id AS query_id, c.vec_id AS vec_id, list_sum(list_transform(list_zip(q.w, c.w), lambda p: p[1] * p[2]))::BIGINT AS score
-  FROM v q JOIN v c ON q.vec_id <> c.vec_id WHERE q.vec_id % 20 = 0
+  FROM (SELECT DISTINCT * FROM v WHERE vec_id % 20 = 0) q JOIN v c ON q.vec_id <> c.vec_id
 ), ranked AS (
   SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id)::INT AS rank, vec_id, score FROM pairs
 )
@@ -115,6 +180,7 @@ drawn AS (
 ), exploded AS (SELECT doc_id, text, lang, source, n_chars, unnest(range(1, copies + 1)) AS copy FROM counted WHERE copies > 0)
 SELECT doc_id, text, lang, source, n_chars, copy::BIGINT AS copy, md5('order42|' || doc_id::VARCHAR || '|' || copy::VARCHAR) AS shuffle_key FROM exploded
 """,
+    "op5_quality_rules": _quality_sql(),
     "op7_chat_formatting": r"""
 WITH turns AS (
   SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations

@@ -7,9 +7,9 @@ each candidate block to A cells of its column), so the traffic is |Q|*B + |C|*A
 side is broadcast or collected. A tile is one matrix product.
 
 Defined results: null vectors, vectors with a null or non-finite component, and rows without an
-id take no part; vectors of different lengths are never compared; exact repeats of a row count
-once; an id with several different vectors is several candidates, and its lists merge if it is
-a query; every row that carries the query's own id is left out of its list; ties go to the
+id take no part; vectors of different lengths are never compared; a repeated row is another
+candidate, but as a query it asks once; an id with several different vectors is several
+candidates, and its lists merge if it is a query; every row that carries the query's own id is left out of its list; ties go to the
 smaller id; an empty table gives an empty result; other columns are ignored. Scores beyond a
 long are clamped to its range.
 """
@@ -31,14 +31,11 @@ FAN_IN = 8
 
 
 def _pack(limit: int, scale: float):
-    """Arrow batches of (id, vector) -> blocks of up to ``limit`` distinct rows, sorted by id."""
+    """Arrow batches of (id, vector) -> blocks of up to ``limit`` rows, sorted by id."""
 
     def emit(dim, ids, mat):
         rows = np.lexsort([*mat.T[::-1], ids]) if dim else np.argsort(ids, kind="stable")
         ids, mat = ids[rows], mat[rows]
-        fresh = np.ones(len(ids), bool)
-        fresh[1:] = (ids[1:] != ids[:-1]) | (mat[1:] != mat[:-1]).any(axis=1)
-        ids, mat = ids[fresh], mat[fresh]
         for at in range(0, len(ids), limit):
             i, m = ids[at : at + limit], mat[at : at + limit]
             wide = bool(m.size) and bool(np.abs(m).max() >= 1 << 24)
@@ -147,7 +144,7 @@ def exact_topk(vectors: DataFrame, is_query: Column, id_col: str, vec_col: str,
     a, b = grid
     cols = [F.col(id_col).cast("long").alias("id"), F.col(vec_col).cast("array<double>").alias("vec")]
     shards = vectors.select(*cols).mapInArrow(_pack(SHARD_BLOCK, scale), BLOCK)
-    asked = vectors.where(is_query).select(*cols).mapInArrow(_pack(QUERY_BLOCK, scale), BLOCK)
+    asked = vectors.where(is_query).select(*cols).distinct().mapInArrow(_pack(QUERY_BLOCK, scale), BLOCK)
     shards = shards.withColumn("shard", F.pmod(F.xxhash64("tag", "size"), F.lit(b)).cast("int"))
     shards = shards.withColumn("cell", F.explode(F.sequence(F.lit(0), F.lit(a - 1)))).withColumn("cell", F.col("cell") * b + F.col("shard"))
     asked = asked.select("dim", *(F.col(c).alias(f"q_{c}") for c in ("tag", "size", "ids", "cells", "wide")))
@@ -157,7 +154,7 @@ def exact_topk(vectors: DataFrame, is_query: Column, id_col: str, vec_col: str,
     lists = tiles.mapInArrow(_search(k), "query_id long, shard int, top array<struct<cost: long, vec_id: long>>")
 
     def merged(df, *by):
-        best = F.slice(F.array_sort(F.array_distinct(F.flatten(F.collect_list("top")))), 1, k)
+        best = F.slice(F.array_sort(F.flatten(F.collect_list("top"))), 1, k)
         return df.groupBy("query_id", *by).agg(best.alias("top"))
 
     lists = merged(lists, F.floor(F.col("shard") / FAN_IN).alias("shard"))

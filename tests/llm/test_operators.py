@@ -24,14 +24,15 @@ def odd(spark):
 
 def test_topk(spark):
     rng = random.Random(1)
-    rows = [(i % 90, [rng.choice([0.0, 0.25, -0.5, 1.0]) for _ in range(3)]) for i in range(95)] + [(200, None), (201, [1.0, None, 2.0]), (202, [float("nan"), 0.0, 0.0]), (203, [1.0, 1.0])]
+    rows = [(i % 90, [rng.choice([0.0, 0.25, -0.5, 1.0]) for _ in range(3)]) for i in range(95)]
+    rows += rows[20:25] + rows[40:41] + [(200, None), (201, [1.0, None, 2.0]), (202, [float("nan"), 0.0, 0.0]), (203, [1.0, 1.0])]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
     got = {(r["query_id"], r["rank"]): (r["vec_id"], r["score"]) for r in topk.exact_topk(df, F.col("vec_id") % 20 == 0, "vec_id", "embedding", k=7).collect()}
-    good = {(i, tuple(int(64 * x // 1) for x in v)) for i, v in rows if v and all(x is not None and x == x for x in v)}
+    good = [(i, tuple(int(64 * x // 1) for x in v)) for i, v in rows if v and all(x is not None and x == x for x in v)]
     want = {}
     for q in {i for i, _ in good if i % 20 == 0}:
-        mine = [v for i, v in good if i == q]
-        scores = {(-sum(a * b for a, b in zip(v, w)), j) for v in mine for j, w in good if j != q and len(w) == len(v)}
+        mine = {v for i, v in good if i == q}
+        scores = [(-sum(a * b for a, b in zip(v, w)), j) for v in mine for j, w in good if j != q and len(w) == len(v)]
         for rank, (s, j) in enumerate(sorted(scores)[:7], 1):
             want[q, rank] = j, -s
     assert got == want
