@@ -22,7 +22,7 @@ def flat_taxonomy(baskets: DataFrame) -> Taxonomy:
     return Taxonomy(("all",), Layout((63,)), items.select("item", F.col("item").alias("code")))
 
 
-def mine_flat(baskets: DataFrame, level: int, minsup, tax: Taxonomy, max_k: int = 20, counting: str = "auto"):
+def mine_flat(baskets: DataFrame, level: int, minsup, tax: Taxonomy, max_k: int | None = None, counting: str = "auto"):
     """One level, one threshold, no ancestors."""
     from ..plans.schedules import mine
 
@@ -30,7 +30,7 @@ def mine_flat(baskets: DataFrame, level: int, minsup, tax: Taxonomy, max_k: int
     return mine(rows, flat_taxonomy(rows), Thresholds((minsup,)), "raw_wide", counting, max_k)
 
 
-def mine_levels_independently(baskets: DataFrame, thresholds: Thresholds, tax: Taxonomy, max_k: int = 20) -> DataFrame:
+def mine_levels_independently(baskets: DataFrame, thresholds: Thresholds, tax: Taxonomy, max_k: int | None = None) -> DataFrame:
     """``level, k, itemset, n`` of every level by itself: what the condition on parents leaves out
     is the difference to a multi-level run."""
     out = None
@@ -40,7 +40,7 @@ def mine_levels_independently(baskets: DataFrame, thresholds: Thresholds, tax: T
     return out
 
 
-def mine_extended(baskets: DataFrame, minsup, tax: Taxonomy, max_k: int = 20) -> DataFrame:
+def mine_extended(baskets: DataFrame, minsup, tax: Taxonomy, max_k: int | None = None) -> DataFrame:
     """All ancestors added to the baskets and one threshold for all: ``k, itemset, n``; sets with an
     item beside its own ancestor are left out."""
     from ..plans.schedules import mine

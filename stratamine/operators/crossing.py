@@ -7,6 +7,8 @@ though a set without it may belong to a higher level with a larger threshold."""
 
 from __future__ import annotations
 
+from itertools import count
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -29,13 +31,13 @@ def crossing_rows(baskets: DataFrame, ones: DataFrame, level: int, tax: Taxonomy
     return rows.groupBy("tid").agg(F.transform(order, lambda s: s["code"]).alias("items"))
 
 
-def crossing_sets(baskets: DataFrame, ones: DataFrame, level: int, minsup_n: int, tax: Taxonomy, max_k: int = 20) -> list[DataFrame]:
+def crossing_sets(baskets: DataFrame, ones: DataFrame, level: int, minsup_n: int, tax: Taxonomy, max_k: int | None = None) -> list[DataFrame]:
     """Large sets ``itemset, n`` by size from 2; items in deepest-first order. ``baskets`` must hold
     every pool node: the raw table or one filtered by level 1."""
     lay = tax.layout
     rows = crossing_rows(baskets, ones, level, tax).persist()
     out: list[DataFrame] = []
-    for k in range(2, max_k + 1):
+    for k in count(2) if max_k is None else range(2, max_k + 1):
         grown = rows.select("items", F.posexplode("items").alias("at", "x")).where(node_level(F.col("x"), lay) == level)
         grown = grown.select(F.array("x").alias("itemset"), F.slice("items", F.col("at") + 2, F.size("items")).alias("rest"))
         for size in range(2, k + 1):
@@ -53,7 +55,7 @@ def crossing_sets(baskets: DataFrame, ones: DataFrame, level: int, minsup_n: int
     return out
 
 
-def mine_crossing(result, baskets: DataFrame | None = None, max_k: int = 20) -> DataFrame:
+def mine_crossing(result, baskets: DataFrame | None = None, max_k: int | None = None) -> DataFrame:
     """``level, k, itemset, n, n_total``: level-crossing sets of every level of a mining result,
     same-level sets among them. Counted on ``baskets`` (a table that keeps all nodes of the pool)."""
     ones = result.itemsets.where("k = 1").select("level", F.get("itemset", F.lit(0)).alias("code"), "n").persist()

@@ -14,6 +14,8 @@ from .taxonomy import Taxonomy, present
 
 #: Rows up to which a lookup side is broadcast; larger ones are joined by shuffle.
 BROADCAST_ROWS = 1_000_000
+#: Codes up to which membership is tested within the row; more are joined.
+IN_ROW = 5_000
 
 
 def lookup(df: DataFrame, rows: int | None = None) -> DataFrame:
@@ -49,8 +51,26 @@ def encode_baskets(tx: DataFrame, tax: Taxonomy, form: str = "packed") -> DataFr
     return coded.groupBy("tid").agg(F.array_sort(F.collect_set("code")).alias("items"))
 
 
+def code_list(codes: DataFrame) -> list[int] | None:
+    """The codes of a lookup side that is small enough to be tested within the row, else None."""
+    rows = codes.select("code").limit(IN_ROW + 1).collect()
+    return [r["code"] for r in rows] if len(rows) <= IN_ROW else None
+
+
+def among(codes: list[int]) -> str:
+    """The test that a lambda's ``x`` is one of the codes: a hash set in the plan."""
+    return f"x in ({', '.join(f'{c}L' for c in codes)})" if codes else "false"
+
+
 def filter_baskets(baskets: DataFrame, large: DataFrame, level: int, tax: Taxonomy) -> DataFrame:
-    """Keeps items whose node at ``level`` is in ``large`` (column ``code``), drops emptied baskets."""
+    """Keeps items whose node at ``level`` is in ``large`` (column ``code``), drops emptied baskets.
+
+    Few codes are tested within the row, which neither moves nor regroups it; more are joined."""
+    codes = code_list(large)
+    if codes is not None:
+        test = among(codes).replace("x in", f"(x & {tax.layout.mask(level)}L) in")
+        kept = F.filter(F.expr(f"filter(items, x -> {test})"), lambda x: present(x, tax, level))
+        return baskets.select("tid", kept.alias("items")).where(F.size("items") > 0)
     rows = baskets.select("tid", F.explode("items").alias("item"))
     node = generalise(F.col("item"), tax.layout.mask(level))
     rows = rows.where(present(F.col("item"), tax, level)).join(lookup(large.select("code")), node == F.col("code"), "left_semi")

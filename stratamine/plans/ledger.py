@@ -1,4 +1,4 @@
-"""What each scan of a table was for and what it gave."""
+"""What each scan of a table was for, how much was read, and what it gave."""
 
 from __future__ import annotations
 
@@ -8,7 +8,7 @@ from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
 
-SCHEMA = "run_id string, schedule string, level int, k int, action string, table string, baskets_in long, items_in long, candidates long, large long, seconds double, productive boolean"
+SCHEMA = "run_id string, schedule string, level int, k int, action string, table string, baskets_in long, items_in long, candidates long, large long, rows_read long, seconds double, productive boolean"
 
 
 @dataclass
@@ -24,12 +24,17 @@ class PassLedger:
     def start(self) -> None:
         self._began = time.time()
 
-    def add(self, table: str, level: int, k: int, action: str, candidates: int, large: int) -> None:
+    def add(self, table: str, level: int, k: int, action: str, candidates: int, large: int, rows_read: int | None) -> None:
+        """``rows_read`` is what the jobs of the pass were observed to read of the table; None if
+        that was lost, in which case ``scans`` takes the pass for one read."""
         baskets, items = self.sizes.get(table, (None, None))
-        self.rows.append((self.run_id, self.schedule, level, k, action, table, baskets, items, candidates, large, time.time() - self._began, large > 0))
+        self.rows.append((self.run_id, self.schedule, level, k, action, table, baskets, items, candidates, large, rows_read, time.time() - self._began, large > 0))
 
     def scans(self, table: str, productive: bool = True) -> int:
-        return sum(1 for r in self.rows if r[5] == table and (r[11] or not productive))
+        """Reads of a whole table, from the rows read."""
+        size = self.sizes.get(table, (0, 0))[0]
+        read = sum(size if r[10] is None else r[10] for r in self.rows if r[5] == table and (r[12] or not productive))
+        return round(read / size) if size else 0
 
     def frame(self, spark: SparkSession) -> DataFrame:
         return spark.createDataFrame(self.rows, SCHEMA)

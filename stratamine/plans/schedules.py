@@ -8,22 +8,26 @@ levels they serve per scan:
 * ``refine_each``: one level at a time, each on a table filtered by that level;
 * ``refine_once_wide``: level 1, then all others at once, on the table filtered by level 1.
 
-Only counts, thresholds and (within ``TRIE_CANDIDATES``) candidates reach the driver."""
+Every pass reads the schedule's own table, generalises and restricts it within the row, and writes
+nothing; rows read are observed in the jobs themselves and kept in the ledger. What reaches the
+driver are counts, thresholds, and tables of results of up to ``LOCAL_ROWS`` rows, which come back
+as local relations to cut their lineage; larger ones stay distributed."""
 
 from __future__ import annotations
 
 from collections import Counter
 from dataclasses import dataclass, field
 
+from py4j.protocol import Py4JJavaError
 from pyspark import StorageLevel
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from ..functions.codes import pattern
 from ..functions.thresholds import Thresholds
 from ..operators.candidates import candidates
-from ..operators.encode import filter_baskets
-from ..operators.support import count_support, large_ones, large_ones_all, level_rows, node_counts
+from ..operators.encode import IN_ROW, filter_baskets
+from ..operators.support import count_support, large_counts, large_ones, level_rows, low_by_level, node_counts, without_orphans
 from ..operators.taxonomy import Taxonomy
 from .ledger import PassLedger
 
@@ -69,7 +73,12 @@ class _Run:
         self.tax, self.thresholds, self.counting, self.max_k, self.max_candidates = tax, thresholds, counting, max_k, max_candidates
         self.ledger, self.held, self.parts = PassLedger(schedule), [], []
         self.depth = min(thresholds.levels, tax.depth)
-        self.raw = self.keep("T1", baskets)
+        self.watched: list[Observation] = []
+        self.made: list[tuple[str, Observation]] = []
+        self.longest = 0
+        self.raw = self.table("T1", baskets)
+        self.raw.count()
+        self.sized()
         self.n = self.ledger.sizes["T1"][0]
         self.minsup = {i: thresholds.count(i, self.n) for i in range(1, self.depth + 1)}
         self.ones: dict[int, DataFrame] = {}
@@ -79,24 +88,49 @@ class _Run:
         self.held.append(df.persist(StorageLevel.MEMORY_AND_DISK))
         return df
 
+    def scan(self, df: DataFrame) -> DataFrame:
+        """``df``, its rows observed by the next job."""
+        if not self.n:
+            return df
+        self.watched.append(Observation())
+        return df.observe(self.watched[-1], F.count(F.lit(1)).alias("rows"))
+
+    def rows_read(self) -> int | None:
+        """What the last jobs read; None where Spark reported an empty observation."""
+        try:
+            return sum(o.get["rows"] for o in self.watched)
+        except Py4JJavaError:
+            return None
+        finally:
+            self.watched.clear()
+
+    def table(self, name: str, df: DataFrame) -> DataFrame:
+        """A table that the next job writes while it reads another; ``sized`` notes its size then."""
+        seen = Observation()
+        self.made.append((name, seen))
+        size = F.size("items")
+        return self.hold(df.select("tid", "items").observe(seen, F.count(F.lit(1)).alias("rows"), F.sum(size).alias("items"), F.max(size).alias("longest")))
+
+    def sized(self) -> None:
+        for name, seen in self.made:
+            got = seen.get
+            self.ledger.sizes[name] = got["rows"], got["items"] or 0
+            self.longest = max(self.longest, got["longest"] or 0)
+        self.made.clear()
+
     def settle(self, df: DataFrame) -> tuple[DataFrame, Counter]:
         """A result table computed once, and its rows by level."""
-        spark = df.sparkSession
-        rows = df.limit(LOCAL_ROWS + 1).toArrow()
-        if rows.num_rows <= LOCAL_ROWS:
-            return spark.createDataFrame(rows, df.schema), Counter(rows.column("level").to_pylist())
-        df = self.hold(df)
-        return df, Counter({r["level"]: r["count"] for r in df.groupBy("level").count().collect()})
-
-    def keep(self, name: str, df: DataFrame) -> DataFrame:
-        size = self.hold(df).agg(F.count(F.lit(1)), F.sum(F.size("items"))).first()
-        self.ledger.sizes[name] = size[0], size[1] or 0
-        return df
+        held = df.persist(StorageLevel.MEMORY_AND_DISK)
+        levels = Counter({r["level"]: r["count"] for r in held.groupBy("level").count().collect()})
+        if sum(levels.values()) > LOCAL_ROWS:
+            self.held.append(held)
+            return held, levels
+        local = df.sparkSession.createDataFrame(held.toArrow(), df.schema)
+        held.unpersist()
+        return local, levels
 
     def found(self, df: DataFrame, k: int) -> None:
-        low = F.lit(None).cast("long")
-        for i, m in self.minsup.items():
-            low = F.when(F.col("level") == i, F.lit(m).cast("long")).otherwise(low)
+        low = low_by_level(self.minsup)
         self.parts.append(df.select(F.col("level").cast("int").alias("level"), F.lit(k).alias("k"), "itemset", F.col("n").cast("long").alias("n"), F.lit(self.n).cast("long").alias("n_total"), low.alias("minsup_n")))
 
     def set_ones(self, ones: DataFrame, levels) -> int:
@@ -106,53 +140,46 @@ class _Run:
         self.found(ones.select("level", F.array("code").alias("itemset"), "n"), 1)
         return sum(counts.get(i, 0) for i in levels)
 
-    def first(self, table: str, df: DataFrame, level: int) -> int:
+    def first(self, df: DataFrame, level: int) -> int:
         """Large nodes of one level."""
-        self.ledger.start()
-        got = self.set_ones(large_ones(df, level, self.ones.get(level - 1), self.minsup[level], self.tax), [level])
-        self.ledger.add(table, level, 1, "nodes", 0, got)
-        return got
-
-    def first_all(self, table: str, df: DataFrame, levels: list[int], note: bool = True) -> int:
-        self.ledger.start()
-        got = self.set_ones(large_ones_all(df, levels, self.minsup, self.tax, self.ones.get(levels[0] - 1)), levels)
-        if note:
-            self.ledger.add(table, 0, 1, "nodes", 0, got)
-        return got
+        return self.set_ones(large_ones(df, level, self.ones.get(level - 1), self.minsup[level], self.tax), [level])
+
+    def first_all(self, df: DataFrame, levels: list[int]) -> int:
+        """Large nodes of several levels from one scan; orphans go on the settled table."""
+        counts, _ = self.settle(large_counts(df, levels, self.minsup, self.tax))
+        return self.set_ones(without_orphans(counts, levels, self.tax, self.ones.get(levels[0] - 1)), levels)
 
     def sets(self, table: str, df: DataFrame, levels: list[int]) -> None:
         """Large sets of two and more items of the levels, one scan for each size."""
         levels = [i for i in levels if self.n_ones.get(i, 0) > 1]
-        if not levels or self.max_k < 2:
+        if not levels or (self.max_k or 2) < 2:
             return
-        ones = self.ones[levels[0]]
-        for i in levels[1:]:
-            ones = ones.unionByName(self.ones[i])
-        rows = self.hold(level_rows(df, levels, ones, self.tax, sum(self.n_ones[i] for i in levels)))
+        codes = {i: [r["code"] for r in self.ones[i].collect()] if self.n_ones[i] <= IN_ROW else self.ones[i] for i in levels}
         few = max(self.n_ones[i] for i in levels) <= COMPRESS_NODES
         counting = ("compressed" if few else "extend") if self.counting == "auto" else self.counting
         known: dict[int, DataFrame] = {}
         sizes: dict[int, int] = {}
-        low = F.lit(None).cast("long")
-        for i in levels:
-            low = F.when(F.col("level") == i, F.lit(self.minsup[i]).cast("long")).otherwise(low)
         k = 2
-        while k <= self.max_k:
+        while self.max_k is None or k <= self.max_k:
             if k == 2:
                 cand, offered = None, sum(self.n_ones[i] * (self.n_ones[i] - 1) // 2 for i in levels)
-                if counting == "trie":
+                if counting == "trie" and offered <= self.max_candidates:
+                    ones = self.ones[levels[0]]
+                    for i in levels[1:]:
+                        ones = ones.unionByName(self.ones[i])
                     cand, _ = self.settle(candidates(ones.select("level", F.array("code").alias("itemset")), 2))
             else:
                 cand, offered = self.settle(candidates(known[k - 1], k))
                 offered = sum(offered.values())
-            if offered > self.max_candidates:
-                raise ValueError(f"{offered} candidates of {k} items at levels {levels}: raise the thresholds or max_candidates")
+                if offered > self.max_candidates:
+                    raise ValueError(f"{offered} candidates of {k} items at levels {levels}: raise the thresholds or max_candidates")
             if not offered:
                 break
             self.ledger.start()
-            large, got = self.settle(count_support(rows, k, cand, counting, known, sizes | {k: offered}).where(F.col("n") >= low))
+            rows = level_rows(self.scan(df), codes, self.tax)
+            large, got = self.settle(count_support(rows, k, cand, counting, known, sizes | {k: offered}, self.longest).where(F.col("n") >= low_by_level(self.minsup)))
             got = sum(got.values())
-            self.ledger.add(table, levels[0] if len(levels) == 1 else 0, k, "sets", offered, got)
+            self.ledger.add(table, levels[0] if len(levels) == 1 else 0, k, "sets", offered, got, self.rows_read())
             if not got:
                 break
             self.found(large, k)
@@ -166,66 +193,75 @@ class _Run:
         return MiningResult(out, self.ledger, self.tax, self.n, self.thresholds, self.held)
 
 
+def _nodes(run: _Run, table: str, df: DataFrame, level: int) -> int:
+    run.ledger.start()
+    got = run.first(run.scan(df), level)
+    run.ledger.add(table, level, 1, "nodes", 0, got, run.rows_read())
+    return got
+
+
 def _refine_once(run: _Run) -> None:
-    if not run.first("T1", run.raw, 1):
+    if not _nodes(run, "T1", run.raw, 1):
         return
     run.ledger.start()
-    t2 = run.keep("T2", filter_baskets(run.raw, run.ones[1], 1, run.tax))
-    run.ledger.add("T1", 1, 0, "filter", 0, run.n_ones[1])
+    t2 = run.table("T2", filter_baskets(run.scan(run.raw), run.ones[1], 1, run.tax))
+    t2.count()
+    run.sized()
+    run.ledger.add("T1", 1, 0, "filter", 0, run.n_ones[1], run.rows_read())
     run.sets("T2", t2, [1])
     for level in range(2, run.depth + 1):
-        if not run.first("T2", t2, level):
+        if not _nodes(run, "T2", t2, level):
             return
         run.sets("T2", t2, [level])
 
 
 def _raw_wide(run: _Run) -> None:
     levels = list(range(1, run.depth + 1))
-    if run.first_all("T1", run.raw, levels):
+    run.ledger.start()
+    got = run.first_all(run.scan(run.raw), levels)
+    run.ledger.add("T1", 0, 1, "nodes", 0, got, run.rows_read())
+    if got:
         run.sets("T1", run.raw, levels)
 
 
 def _refine_each(run: _Run) -> None:
-    if not run.first("T1", run.raw, 1):
+    if not _nodes(run, "T1", run.raw, 1):
         return
     table = run.raw
     for level in range(1, run.depth + 1):
-        # One scan of the table writes the next one and gives its large nodes.
+        # One job reads the table, writes the next one and counts its nodes.
         name, below = f"T{level}", f"T{level + 1}"
         run.ledger.start()
-        table = run.keep(below, filter_baskets(table, run.ones[level], level, run.tax))
-        got = 0
-        if level < run.depth:
-            got = run.set_ones(large_ones(table, level + 1, run.ones[level], run.minsup[level + 1], run.tax), [level + 1])
-            run.ledger.add(name, level + 1, 1, "filter+nodes", 0, max(got, run.n_ones[level]))
-        elif run.n_ones[level] > 1:
-            run.ledger.add(name, level, 0, "filter", 0, run.n_ones[level])
+        table = run.table(below, filter_baskets(run.scan(table), run.ones[level], level, run.tax))
+        got = run.first(table, level + 1) if level < run.depth else table.count()
+        run.sized()
+        run.ledger.add(name, level + 1 if level < run.depth else level, int(level < run.depth), "filter+nodes" if level < run.depth else "filter", 0, max(got, run.n_ones[level]), run.rows_read())
         run.sets(below, table, [level])
         if not got:
             return
 
 
 def _refine_once_wide(run: _Run) -> None:
-    if not run.first("T1", run.raw, 1):
+    if not _nodes(run, "T1", run.raw, 1):
         return
-    run.ledger.start()
-    t2 = run.keep("T2", filter_baskets(run.raw, run.ones[1], 1, run.tax))
     rest = list(range(2, run.depth + 1))
-    got = run.first_all("T1", t2, rest, note=False) if rest else 0
-    run.ledger.add("T1", 0, 1, "filter+nodes", 0, max(got, run.n_ones[1]))
+    run.ledger.start()
+    t2 = run.table("T2", filter_baskets(run.scan(run.raw), run.ones[1], 1, run.tax))
+    got = run.first_all(t2, rest) if rest else t2.count()
+    run.sized()
+    run.ledger.add("T1", 0, 1, "filter+nodes", 0, max(got, run.n_ones[1]), run.rows_read())
     run.sets("T2", t2, [1, *rest])
 
 
 _PLANS = {"refine_once": _refine_once, "raw_wide": _raw_wide, "refine_each": _refine_each, "refine_once_wide": _refine_once_wide}
 
 
-def profile(baskets: DataFrame, tax: Taxonomy, thresholds: Thresholds) -> dict[int, float]:
+def profile(baskets: DataFrame, tax: Taxonomy, thresholds: Thresholds, n: int | None = None) -> dict[int, float]:
     """By level, the share of item occurrences that survive its filter: one scan."""
-    n = baskets.count()
-    counts = node_counts(baskets, range(1, min(thresholds.levels, tax.depth) + 1), tax)
-    low = F.lit(None).cast("long")
-    for i in range(1, thresholds.levels + 1):
-        low = F.when(F.col("level") == i, F.lit(thresholds.count(i, n)).cast("long")).otherwise(low)
+    n = baskets.count() if n is None else n
+    levels = range(1, min(thresholds.levels, tax.depth) + 1)
+    counts = node_counts(baskets, levels, tax)
+    low = low_by_level({i: thresholds.count(i, n) for i in levels})
     rows = counts.groupBy("level").agg(F.sum(F.when(F.col("n") >= low, F.col("n")).otherwise(0)).alias("kept"), F.sum("n").alias("all")).collect()
     return {r["level"]: r["kept"] / r["all"] for r in rows}
 
@@ -241,10 +277,16 @@ def choose_schedule(survival: dict[int, float]) -> str:
     return "refine_once" if later and min(later) < STRONG_FIRST else "refine_once_wide"
 
 
-def mine(baskets: DataFrame, tax: Taxonomy, thresholds: Thresholds, schedule: str = "auto", counting: str = "auto", max_k: int = 20, max_candidates: int = 10_000_000) -> MiningResult:
-    """Large itemsets of every level, under large parents. ``baskets`` is a packed table of codes."""
-    if schedule == "auto":
-        schedule = choose_schedule(profile(baskets, tax, thresholds))
+def mine(baskets: DataFrame, tax: Taxonomy, thresholds: Thresholds, schedule: str = "auto", counting: str = "auto", max_k: int | None = None, max_candidates: int = 10_000_000) -> MiningResult:
+    """Large itemsets of every level, under large parents. ``baskets`` is a packed table of codes.
+
+    Sets of every size are found unless ``max_k`` bounds it. ``max_candidates`` bounds the listed
+    candidates (from three items on) and raises an error that names the level."""
     run = _Run(baskets, tax, thresholds, schedule, counting, max_k, max_candidates)
+    if schedule == "auto":
+        run.ledger.start()
+        survival = profile(run.scan(run.raw), tax, thresholds, run.n)
+        run.ledger.schedule = schedule = choose_schedule(survival)
+        run.ledger.add("T1", 0, 0, "profile", 0, 0, run.rows_read())
     _PLANS[schedule](run)
     return run.result()

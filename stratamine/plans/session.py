@@ -22,7 +22,7 @@ class MiningSession:
     tax: Taxonomy
     thresholds: Thresholds
     counting: str = "auto"
-    max_k: int = 20
+    max_k: int | None = None
     level: int = 0
     found: dict[int, DataFrame] = field(default_factory=dict)
     _ones: dict = field(default_factory=dict)
@@ -35,7 +35,7 @@ class MiningSession:
         run = _Run(self.baskets, self.tax, self.thresholds, "session", self.counting, self.max_k, 10_000_000)
         if level > 1:
             run.ones[level - 1] = self._ones[level - 1]
-        run.first("T1", run.raw, level)
+        run.first(run.raw, level)
         run.sets("T1", run.raw, [level])
         self._ones[level], self.level = run.ones[level], level
         self.found[level] = run.result().itemsets

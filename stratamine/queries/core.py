@@ -13,7 +13,7 @@ from ..operators import baselines, between, crossing, rules, views
 from ..operators.candidates import candidates, joined
 from ..operators.encode import encode_baskets, filter_baskets, lookup, select_task
 from ..operators.hierarchy import numeric_levels, rebalance
-from ..operators.support import large_ones_all, node_counts
+from ..operators.support import large_counts, node_counts, without_orphans
 from ..operators.taxonomy import assign_codes, from_chain, generalise_items
 from ..plans import workloads as W
 from ..plans.schedules import SCHEDULES, choose_schedule, mine, profile
@@ -30,18 +30,22 @@ _held: dict = {}
 
 
 def _once(spark: SparkSession, sf_dir: str, key, make):
-    """Results that several queries share, for the life of a session."""
-    at = (id(spark), sf_dir, key)
-    if at not in _held:
-        _held[at] = make()
-    return _held[at]
+    """Results that several queries share, for the life of a Spark application; those of an
+    earlier one are let go."""
+    app = spark.sparkContext.applicationId
+    if _held.get("app") != app:
+        _held.clear()
+        _held["app"] = app
+    if (sf_dir, key) not in _held:
+        _held[sf_dir, key] = make()
+    return _held[sf_dir, key]
 
 
 def _encoded(spark, sf_dir, name):
     return _once(spark, sf_dir, ("t1", name), lambda: W.encoded(spark, sf_dir, SETTINGS[name][0], name))
 
 
-def _mined(spark, sf_dir, name, schedule="refine_once_wide", counting="auto", max_k=20):
+def _mined(spark, sf_dir, name, schedule="refine_once_wide", counting="auto", max_k=None):
     baskets, tax = _encoded(spark, sf_dir, name)
     return _once(spark, sf_dir, (name, schedule, counting, max_k), lambda: mine(baskets, tax, SETTINGS[name][1], schedule, counting, max_k))
 
@@ -108,7 +112,10 @@ def _ones_all(spark, sf_dir, name):
     baskets, tax = _encoded(spark, sf_dir, name)
     th = SETTINGS[name][1]
     n = baskets.count()
-    return large_ones_all(baskets, range(1, tax.depth + 1), {i: th.count(i, n) for i in range(1, tax.depth + 1)}, tax).select(F.col("level").alias("lvl"), "code", "n")
+    levels = range(1, tax.depth + 1)
+    counts = large_counts(baskets, levels, {i: th.count(i, n) for i in levels}, tax)
+    counts = _once(spark, sf_dir, ("counts", name), counts.persist)
+    return without_orphans(counts, levels, tax).select(F.col("level").alias("lvl"), "code", "n")
 
 
 def _filtered(spark, sf_dir, name, level):
@@ -189,7 +196,7 @@ def _rules(spark, sf_dir, name):
 
 
 for _name in ("a", "geo"):
-    register(f"q_rules_{_name}", S.pair_rules(_name, *SETTINGS[_name]), name=_name)(_rules)
+    register(f"q_rules_{_name}", S.all_rules(_name, *SETTINGS[_name]), name=_name)(_rules)
 
 
 @register("q_strong_check", "SELECT 0 AS lvl, CAST(0 AS BIGINT) AS code WHERE 1 = 0")
@@ -199,7 +206,7 @@ def _strong(spark, sf_dir):
     return rules.verify_strong(rules.derive_rules(result.itemsets, SETTINGS["a"][1]), ones, result.tax).select(F.col("level").alias("lvl"), "code")
 
 
-@register("q_top_rules", f"SELECT lvl, antecedent, consequent, n_both, n_ante FROM (SELECT *, row_number() OVER (PARTITION BY lvl ORDER BY n_both DESC, antecedent, consequent) AS r FROM ({S.pair_rules('a', *SETTINGS['a'])})) WHERE r <= 5")
+@register("q_top_rules", f"SELECT lvl, antecedent, consequent, n_both, n_ante FROM (SELECT *, row_number() OVER (PARTITION BY lvl ORDER BY n_both DESC, antecedent, consequent) AS r FROM ({S.all_rules('a', *SETTINGS['a'])})) WHERE r <= 5")
 def _top_rules(spark, sf_dir):
     best = Window.partitionBy("lvl").orderBy(F.desc("n_both"), "antecedent", "consequent")
     return _rules(spark, sf_dir, "a").withColumn("r", F.row_number().over(best)).where("r <= 5").drop("r")
@@ -228,7 +235,7 @@ SUPPORT (5%, 0.5%, 0.1%) CONFIDENCE (15%, 5%, 3%)
 """
 
 
-@register("q_w1_statement", " UNION ALL ".join(f"SELECT * FROM ({S.mined('w1', 'order', W1, k)})" for k in (1, 2)))
+@register("q_w1_statement", S.mined_all("w1", "order", W1))
 def _w1_statement(spark, sf_dir):
     from ..plans.query import mine_sql
 
@@ -271,7 +278,7 @@ CROSS = Thresholds.percent(40, 5, "0.3")
 def _crossed(spark, sf_dir):
     baskets, tax = _encoded(spark, sf_dir, "geo")
     result = _once(spark, sf_dir, "cross-base", lambda: mine(baskets, tax, CROSS, "refine_once_wide", max_k=1))
-    return _once(spark, sf_dir, "crossed", lambda: crossing.mine_crossing(result, baskets, 3).persist())
+    return _once(spark, sf_dir, "crossed", lambda: crossing.mine_crossing(result, baskets).persist())
 
 
 def _crossing(spark, sf_dir, level, k):
@@ -294,8 +301,7 @@ register(
 @register("q_rules_crossing_geo")
 def _crossing_rules(spark, sf_dir):
     baskets, tax = _encoded(spark, sf_dir, "geo")
-    sets = _crossed(spark, sf_dir).where("level <= 2 and k <= 3")
-    found = rules.derive_crossing_rules(sets, None, tax, Thresholds.percent(40, 5, "0.3", minconf=(50, 30, 20)), baskets)
+    found = rules.derive_crossing_rules(_crossed(spark, sf_dir), None, tax, Thresholds.percent(40, 5, "0.3", minconf=(50, 30, 20)), baskets)
     return found.select(F.col("level").alias("lvl"), pattern(F.col("antecedent")).alias("antecedent"), pattern(F.col("consequent")).alias("consequent"), "n_both", "n_ante")
 
 
@@ -442,32 +448,44 @@ EVENT = Thresholds.percent(90, 60, 20)
 def _events(spark, sf_dir, level):
     def make():
         baskets, tax = W.encoded(spark, sf_dir, "user", "event")
-        return mine(baskets, tax, EVENT, "refine_once", max_k=2)
+        return mine(baskets, tax, EVENT, "refine_once")
 
     return _once(spark, sf_dir, "events", make).named().where(F.col("lvl") == level)
 
 
-for _i in (1, 2):
-    register(f"q_event_user_lv{_i}", " UNION ALL ".join(f"SELECT * FROM ({S.mined('event', 'user', EVENT, k)}) WHERE lvl = {_i}" for k in (1, 2)), level=_i)(_events)
+for _i in (1, 2, 3):
+    register(f"q_event_user_lv{_i}", f"SELECT * FROM ({S.mined_all('event', 'user', EVENT)}) WHERE lvl = {_i}", level=_i)(_events)
 
-WORDS = Thresholds.percent(90, 85)
-_word_head = f"WITH words AS (SELECT DISTINCT doc_id AS tid, unnest(regexp_extract_all(lower(text), '[a-z]{{3,}}')) AS w FROM documents WHERE lang = 'en'), t1 AS (SELECT DISTINCT tid, substr(w, 1, 1) AS n1, substr(w, 1, 2) AS n2 FROM words), total AS (SELECT count(DISTINCT tid) AS n FROM t1), {S.ones('word', WORDS)}, {S.rows_of(1)}, {S.rows_of(2)}"
+#: The six settings of the threshold sweep on words (in per cent), from the strongest down.
+WORD_SWEEP = W.SETTINGS["w8"][2]
 
 
-def _words(spark, sf_dir, level, k):
-    def make():
-        rows = W.doc_words(spark, sf_dir)
-        items = rows.select("item", F.substring("word", 1, 1).alias("first"), F.substring("word", 1, 2).alias("two")).distinct()
-        tax = assign_codes(items, "item", ["first", "two"])
-        names = tax.nodes().select("level", F.get(F.array("code"), F.lit(0)).alias("code"), "label")
-        return mine(encode_baskets(rows.select("tid", "item"), tax), tax, WORDS, "refine_once", "extend", 2), names
+def _word_sql(thresholds) -> str:
+    """Large sets of every size of the three levels; nodes are named by the letters they stand for."""
+    low = lambda i: S.least(thresholds.minsup[i - 1])
+    ones = S.ones("word", thresholds)
+    rows = ", ".join(S.rows_of(i) for i in (1, 2, 3))
+    return f"""
+WITH RECURSIVE words AS (
+  SELECT DISTINCT doc_id AS tid, unnest(regexp_extract_all(lower(text), '[a-z]{{3,}}')) AS w FROM documents WHERE lang = 'en'
+), t1 AS (SELECT DISTINCT tid, substr(w, 1, 1) AS n1, substr(w, 1, 2) AS n2, w AS n3 FROM words),
+total AS (SELECT count(DISTINCT tid) AS n FROM t1), {ones}, {rows}, {S.grown((1, 2, 3), low)}
+{S.MINED_ALL}"""
 
-    result, names = _once(spark, sf_dir, "words", make)
-    sets = result.itemsets.where(f"level = {level} and k = {k}")
-    named = sets.select("itemset", "n", F.explode("itemset").alias("code")).join(names.where(F.col("level") == level), "code")
-    return named.groupBy("itemset", "n").agg(F.array_join(F.array_sort(F.collect_list("label")), "|").alias("pattern")).select("pattern", "n")
 
+def _words(spark, sf_dir, step):
+    def rows():
+        words = W.doc_words(spark, sf_dir)
+        items = words.select("item", F.substring("word", 1, 1).alias("first"), F.substring("word", 1, 2).alias("two"), "word").distinct()
+        tax = assign_codes(items, "item", ["first", "two", "word"])
+        return encode_baskets(words.select("tid", "item"), tax).persist(), tax, tax.nodes().select("level", "code", "label").persist()
 
-for _i in (1, 2):
-    register(f"q_words_lv{_i}_k1", f"{_word_head} SELECT code AS pattern, CAST(n AS BIGINT) AS n FROM big{_i}", level=_i, k=1)(_words)
-    register(f"q_words_lv{_i}_k2", f"{_word_head} SELECT a.c || '|' || b.c AS pattern, CAST(count(*) AS BIGINT) AS n FROM f{_i} a JOIN f{_i} b ON a.tid = b.tid AND a.c < b.c GROUP BY a.c, b.c HAVING count(*) >= {S.least(WORDS.minsup[_i - 1])}", level=_i, k=2)(_words)
+    baskets, tax, names = _once(spark, sf_dir, "words", rows)
+    result = _once(spark, sf_dir, ("words", step), lambda: mine(baskets, tax, W.percent(WORD_SWEEP[step]), "refine_once_wide", "trie"))
+    named = result.itemsets.select("level", "k", "itemset", "n", F.explode("itemset").alias("code")).join(names, ["level", "code"])
+    named = named.groupBy("level", "k", "itemset", "n").agg(F.array_join(F.array_sort(F.collect_list("label")), "|").alias("pattern"))
+    return named.select(F.col("level").alias("lvl"), "k", "pattern", "n")
+
+
+for _i, _setting in enumerate(WORD_SWEEP):
+    register(f"q_words_step{_i + 1}", _word_sql(W.percent(_setting)), step=_i)(_words)

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
 from pyspark.sql import Window
 from pyspark.sql import functions as F
@@ -99,7 +100,7 @@ def _zero(spark, sf_dir):
     return tax.items.select("code").distinct().join(counts, "code", "left").select("code", F.coalesce("n", F.lit(0)).cast("long").alias("n"))
 
 
-@register("q_asof", "SELECT e.event_id, (SELECT max(p.event_id) FROM events p WHERE p.user_id = e.user_id AND p.event_type = 'purchase' AND (p.ts < e.ts OR (p.ts = e.ts AND p.event_id <= e.event_id)) AND NOT EXISTS (SELECT 1 FROM events q WHERE q.user_id = e.user_id AND q.event_type = 'purchase' AND (q.ts < e.ts OR (q.ts = e.ts AND q.event_id <= e.event_id)) AND (q.ts > p.ts OR (q.ts = p.ts AND q.event_id > p.event_id)))) AS last_purchase FROM events e WHERE e.user_id < 20")
+@register("q_asof", "SELECT event_id, last_value(CASE WHEN event_type = 'purchase' AND user_id IS NOT NULL THEN event_id END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS last_purchase FROM events")
 def _asof(spark, sf_dir):
     """Each event's latest purchase by the same user: a window over the ordered events."""
     events = tables.table(spark, sf_dir, "events").select("event_id", "user_id", "ts", "event_type")
@@ -165,7 +166,7 @@ def _top(spark, sf_dir):
     return _mined(spark, sf_dir, "geo").named().where("k = 2").select("lvl", "pattern", "n").orderBy(F.desc("n"), "lvl", "pattern").limit(20)
 
 
-@register("q_all_large", " UNION ALL ".join(f"SELECT * FROM ({S.mined('geo', *SETTINGS['geo'], k)})" for k in (1, 2)))
+@register("q_all_large", S.mined_all("geo", *SETTINGS["geo"]))
 def _all(spark, sf_dir):
     return _mined(spark, sf_dir, "geo").named()
 
@@ -199,8 +200,12 @@ def _jaccard(spark, sf_dir):
 
 @register("q_synth_baskets")
 def _synth(spark, sf_dir):
-    rows = synth_baskets(spark, 2000, mean_set=2, mean_basket=5)
-    return rows.groupBy("tid").agg(F.count(F.lit(1)).alias("n"))
+    return synth_baskets(spark, 100_000, mean_set=2, mean_basket=5)
+
+
+@register("q_synth_baskets_wide")
+def _synth_wide(spark, sf_dir):
+    return synth_baskets(spark, 100_000, mean_set=4, mean_basket=10)
 
 
 @register("q_synth_taxonomy")
@@ -212,7 +217,7 @@ def _synth_tax(spark, sf_dir):
 
 
 def _run(spark, df, mode: str = "append"):
-    name = f"s{abs(hash(df))}"
+    name = f"s{uuid.uuid4().hex}"
     folder = spark.sparkContext.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="stratamine-stream-")
     q = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", f"{folder}/{name}").trigger(availableNow=True).start()
     q.awaitTermination()
@@ -230,10 +235,19 @@ def _tumbling(spark, sf_dir):
     return _run(spark, rows, "complete").select(F.col("start").cast("timestamp_ntz").alias("start"), "user", F.size("items").cast("long").alias("n"))
 
 
-@register("q_stream_session")
+_SESSIONS = """
+WITH gaps AS (
+  SELECT *, CASE WHEN ts < lag(ts) OVER w + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)
+), numbered AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts) AS s FROM gaps)
+SELECT CAST(min(ts) AS TIMESTAMP) AS start, user_id AS "user", CAST(count(DISTINCT event_type) AS BIGINT) AS n FROM numbered GROUP BY user_id, s
+"""
+
+
+@register("q_stream_session", _SESSIONS)
 def _session(spark, sf_dir):
+    """Complete mode, so that sessions still open at the end of the input are among the result."""
     rows = streams.session_baskets(_events(spark, sf_dir), item="event_type")
-    return _run(spark, rows, "append").select("start", "user", F.size("items").cast("long").alias("n"))
+    return _run(spark, rows, "complete").select(F.col("start").cast("timestamp_ntz").alias("start"), "user", F.size("items").cast("long").alias("n"))
 
 
 @register("q_stream_dedup", "SELECT count(DISTINCT (user_id, event_type, k)) AS n FROM (SELECT user_id, event_type, CAST(json_extract_string(props, '$.k') AS INT) AS k FROM events)")
@@ -242,7 +256,7 @@ def _dedup(spark, sf_dir):
     return _run(spark, rows).agg(F.count(F.lit(1)).alias("n"))
 
 
-@register("q_stream_supports", f"{S.encoded('event', 'user')} SELECT 1 AS lvl, n1 AS code, CAST(count(DISTINCT tid) AS BIGINT) AS n FROM t1 GROUP BY n1 UNION ALL SELECT 2, n2, CAST(count(DISTINCT tid) AS BIGINT) FROM t1 GROUP BY n2")
+@register("q_stream_supports", f"{S.encoded('event', 'user')} SELECT 1 AS lvl, n1 AS code, CAST(count(DISTINCT tid) AS BIGINT) AS n FROM t1 GROUP BY n1 UNION ALL SELECT 2, n2, CAST(count(DISTINCT tid) AS BIGINT) FROM t1 GROUP BY n2 UNION ALL SELECT 3, n3, CAST(count(DISTINCT tid) AS BIGINT) FROM t1 GROUP BY n3")
 def _supports(spark, sf_dir):
     tax = W.tax_event(spark, sf_dir)
     rows = _events(spark, sf_dir).withColumn("item", F.xxhash64("event_type", "k")).join(F.broadcast(tax.items), "item")

@@ -87,12 +87,43 @@ def mined(tax: str, baskets: str, thresholds, k: int) -> str:
     return head + " " + " UNION ALL ".join(f"SELECT {i} AS lvl, {k} AS k, {text} AS pattern, CAST(n AS BIGINT) AS n FROM set{i}_{k}" for i in range(1, thresholds.levels + 1))
 
 
-def pair_rules(tax: str, baskets: str, thresholds) -> str:
-    """``lvl, antecedent, consequent, n_both, n_ante`` of rules from large pairs."""
-    head = f"{encoded(tax, baskets)}, {ones(tax, thresholds)}, " + ", ".join(rows_of(i) for i in range(1, thresholds.levels + 1)) + ", " + sets(tax, thresholds, 2)
-    out = []
-    for i in range(1, thresholds.levels + 1):
-        f = thresholds.confidence(i)
-        for x, y in (("c1", "c2"), ("c2", "c1")):
-            out.append(f"SELECT {i} AS lvl, CAST({x} AS VARCHAR) AS antecedent, CAST({y} AS VARCHAR) AS consequent, CAST(s.n AS BIGINT) AS n_both, CAST(o.n AS BIGINT) AS n_ante FROM set{i}_2 s JOIN big{i} o ON o.code = s.{x} WHERE s.n * {f.denominator} >= o.n * {f.numerator}")
-    return head + " " + " UNION ALL ".join(out)
+def grown(levels, low) -> str:
+    """CTEs from ``f1, f2, …`` (a level's large nodes by basket) up to ``large(lvl, items, n)``: large
+    sets of every size. A set grows by a later item, in the baskets that hold it, while it is large."""
+    rows = " UNION ALL ".join(f"SELECT {i} AS lvl, tid, c FROM f{i}" for i in levels)
+    least_n = "CASE lvl " + " ".join(f"WHEN {i} THEN {low(i)}" for i in levels) + " END"
+    return f"""held AS ({rows}),
+grown(lvl, tid, items) AS (
+  SELECT lvl, tid, [c] FROM held
+  UNION ALL
+  SELECT lvl, tid, items FROM (
+    SELECT g.lvl, g.tid, list_append(g.items, h.c) AS items, count(*) OVER (PARTITION BY g.lvl, list_append(g.items, h.c)) AS n
+    FROM grown g JOIN held h ON h.lvl = g.lvl AND h.tid = g.tid AND h.c > g.items[-1]
+  ) WHERE n >= {least_n}
+), large AS (SELECT lvl, items, count(*) AS n FROM grown GROUP BY lvl, items)"""
+
+
+def _all_sets(tax: str, baskets: str, thresholds) -> str:
+    levels = range(1, thresholds.levels + 1)
+    head = encoded(tax, baskets).replace("WITH ", "WITH RECURSIVE ", 1)
+    return f"{head}, {ones(tax, thresholds)}, {', '.join(rows_of(i) for i in levels)}, {grown(levels, lambda i: least(thresholds.minsup[i - 1]))}"
+
+
+MINED_ALL = "SELECT lvl, CAST(len(items) AS INT) AS k, array_to_string(items, '|') AS pattern, CAST(n AS BIGINT) AS n FROM large"
+
+
+def mined_all(tax: str, baskets: str, thresholds) -> str:
+    """``lvl, k, pattern, n`` of the large sets of every level and size."""
+    return f"{_all_sets(tax, baskets, thresholds)} {MINED_ALL}"
+
+
+def all_rules(tax: str, baskets: str, thresholds) -> str:
+    """``lvl, antecedent, consequent, n_both, n_ante`` of the rules of sets of every size."""
+    fits = " OR ".join(f"s.lvl = {i} AND s.n * {thresholds.confidence(i).denominator} >= a.n * {thresholds.confidence(i).numerator}" for i in range(1, thresholds.levels + 1))
+    return f"""{_all_sets(tax, baskets, thresholds)},
+halves AS (
+  SELECT lvl, n, list_filter(items, lambda x, i: (mask >> (i - 1)::INT) & 1 = 1) AS ante, list_filter(items, lambda x, i: (mask >> (i - 1)::INT) & 1 = 0) AS cons
+  FROM (SELECT *, unnest(range(1, (1 << len(items)::INT) - 1)) AS mask FROM large WHERE len(items) > 1)
+)
+SELECT s.lvl, array_to_string(s.ante, '|') AS antecedent, array_to_string(s.cons, '|') AS consequent, CAST(s.n AS BIGINT) AS n_both, CAST(a.n AS BIGINT) AS n_ante
+FROM halves s JOIN large a ON a.lvl = s.lvl AND a.items = s.ante WHERE {fits}"""
