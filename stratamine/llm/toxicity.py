@@ -1,8 +1,9 @@
 """Toxicity by cumulative-link ordinal regression on sparse words.
 
 Severity has the grades 0 (not toxic) to ``GRADES`` - 1. Labels only say toxic or not, so the
-labelled toxic documents are graded by thirds of the number of marker words they hold: words
-whose smoothed log odds of being in a toxic document exceed ``MARKER``. The model is
+labelled toxic documents are graded by how dense their abuse is, in thirds: the share of their
+running words that are marker words, whose smoothed log odds of being in a toxic document exceed
+``MARKER``. The model sees only which words a document holds, not how often. It is
 P(grade >= k) = logistic(w.x - c_k) with increasing cuts c_k and one weight vector for all of
 them; x marks the words a document holds. The expected severity is the sum of P(grade >= k).
 
@@ -18,6 +19,7 @@ columns pass through ``score``, except that its result columns are replaced.
 from __future__ import annotations
 
 import json
+import math
 import re
 from collections import Counter
 
@@ -27,14 +29,27 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 GRADES, SAMPLE, WORDS, MARKER = 4, 6000, 50_000, 1.5
-LEAST_DOCS, SIGNIFICANT, RIDGE, ROUNDS, RATE = 4, 3.0, 0.5, 250, 0.15
-CUT = 0.5
+LEAST_DOCS, SIGNIFICANT, RIDGE, ROUNDS, RATE = 4, 3.0, 0.3, 600, 0.5
+CUT, FALSE_SHARE = 0.5, 0.001
 RESULTS = [("severity", "double"), ("p_toxic", "double"), ("grade", "int"), ("toxic_pred", "boolean")]
-WORD = re.compile(r"[^\W\d_]+")
+WORD, CALL = re.compile(r"[^\W\d_]+"), re.compile("!!+")
+
+
+def counts_of(text: str | None) -> Counter:
+    """Words, and two marks of tone that no word can be: runs of exclamation marks, and shouting,
+    counted for each capitalised word where these are a third of the words or more."""
+    words = WORD.findall(text or "")
+    found = Counter(w.lower() for w in words)
+    if calls := len(CALL.findall(text or "")):
+        found["!!"] = calls
+    shouted = sum(len(w) > 1 and w.isupper() for w in words)
+    if words and 3 * shouted >= len(words):
+        found["SHOUT"] = shouted
+    return found
 
 
 def words_of(text: str | None) -> set[str]:
-    return set(WORD.findall((text or "").lower()))
+    return set(counts_of(text))
 
 
 def logistic(x: np.ndarray) -> np.ndarray:
@@ -42,10 +57,10 @@ def logistic(x: np.ndarray) -> np.ndarray:
 
 
 class Grader:
-    """Weights of words, and the cuts."""
+    """Weights of words, the cuts, and the chance from which on a text counts as toxic."""
 
-    def __init__(self, weights: dict[str, float], cuts: list[float]):
-        self.weights, self.cuts = weights, np.array(cuts)
+    def __init__(self, weights: dict[str, float], cuts: list[float], least: float = CUT):
+        self.weights, self.cuts, self.least = weights, np.array(cuts), least
         self.known = frozenset(weights)
 
     def score(self, text: str | None) -> tuple[float, float, int, bool]:
@@ -53,11 +68,12 @@ class Grader:
             return 0.0, 0.0, 0, False
         x = sum(self.weights[w] for w in words_of(text) & self.known)
         p = logistic(x - self.cuts)
-        return float(p.sum()), float(p[0]), int((p >= CUT).sum()), bool(p[0] >= CUT)
+        toxic = bool(p[0] >= self.least)
+        return float(p.sum()), float(p[0]), max(int(toxic), int((p >= CUT).sum())), toxic
 
 
-def fit_rows(texts: list[list[str]], toxic: list[int]) -> Grader:
-    """The model from word lists and labels."""
+def fit_rows(texts: list[dict[str, int]], toxic: list[int]) -> Grader:
+    """The model from the words of each text, with their numbers, and labels."""
     y = np.array(toxic)
     if not len(y) or not y.any() or y.all():
         return Grader({}, [])
@@ -72,18 +88,20 @@ def fit_rows(texts: list[list[str]], toxic: list[int]) -> Grader:
     a = np.array([held_toxic[w] for w in vocabulary], float)
     b = np.array([held[w] for w in vocabulary]) - a
     odds = np.log((a + 0.5) / (n1 + 1)) - np.log((b + 0.5) / (n0 + 1))
-    # Words that tell toxic from other documents by chance alone only blur the weights.
-    telling = np.flatnonzero(np.abs(odds) > SIGNIFICANT * np.sqrt(1 / (a + 0.5) + 1 / (b + 0.5)))
+    # Words that tell toxic from other documents by chance alone only blur the weights, and words
+    # that toxic documents hold less often only tell that those are short.
+    telling = np.flatnonzero((odds > 0) & (odds > SIGNIFICANT * np.sqrt(1 / (a + 0.5) + 1 / (b + 0.5))))
     vocabulary, odds, a = [vocabulary[i] for i in telling], odds[telling], a[telling]
     at = {w: i for i, w in enumerate(vocabulary)}
     marker = (odds > MARKER) & (a >= LEAST_DOCS)
-    rows, cols = [], []
+    rows, cols, times = [], [], []
     for r, words in enumerate(texts):
         mine = [at[w] for w in words if w in at]
         rows += [r] * len(mine)
         cols += mine
+        times += [words[w] for w in words if w in at]
     rows, cols = np.array(rows, np.int64), np.array(cols, np.int64)
-    mass = np.bincount(rows, marker[cols], len(y))
+    mass = np.bincount(rows, marker[cols] * np.array(times, float), len(y)) / np.array([max(sum(words.values()), 1) for words in texts])
     thirds = np.quantile(mass[y > 0], [1 / 3, 2 / 3])
     grade = np.where(y > 0, 1 + (mass[:, None] > thirds).sum(axis=1), 0)
 
@@ -110,8 +128,13 @@ def fit_rows(texts: list[list[str]], toxic: list[int]) -> Grader:
         w += RATE * g_w / np.sqrt(w_sum)
         cuts += RATE * g_c / np.sqrt(c_sum)
         cuts = np.maximum.accumulate(cuts + 1e-6 * np.arange(top))
+    # Toxic documents are few, so half is too much to ask: the least chance that at most
+    # ``FALSE_SHARE`` of the clean documents reach.
+    chance = logistic(np.bincount(rows, w[cols], len(y)) - cuts[0])
+    clean = np.sort(chance[y == 0])
+    least = min(CUT, float(clean[math.ceil((1 - FALSE_SHARE) * len(clean)) - 1]) + 1e-6)
     useful = np.abs(w) > 1e-3
-    return Grader({vocabulary[i]: float(w[i]) for i in np.flatnonzero(useful)}, cuts.tolist())
+    return Grader({vocabulary[i]: float(w[i]) for i in np.flatnonzero(useful)}, cuts.tolist(), least)
 
 
 def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", sample: int = SAMPLE) -> Grader:
@@ -122,17 +145,18 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
 
     def split(batches):
         for batch in batches:
-            words = [sorted(words_of(t)) for t in batch.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([pa.array([0] * batch.num_rows, pa.int32()), batch.column(0).cast(pa.string()), batch.column(2).cast(pa.int32()), pa.array(words, pa.list_(pa.string()))], ["one", "id", "toxic", "words"])
+            found = [sorted(counts_of(t).items()) for t in batch.column(1).to_pylist()]
+            words, times = pa.array([[w for w, _ in f] for f in found], pa.list_(pa.string())), pa.array([[n for _, n in f] for f in found], pa.list_(pa.int32()))
+            yield pa.RecordBatch.from_arrays([pa.array([0] * batch.num_rows, pa.int32()), batch.column(0).cast(pa.string()), batch.column(2).cast(pa.int32()), words, times], ["one", "id", "toxic", "words", "times"])
 
     def train(rows):
         import pandas as pd
 
         rows = rows.sort_values("id").drop_duplicates("id")  # repeated rows count once
-        m = fit_rows([list(w) for w in rows["words"]], rows["toxic"].tolist())
-        return pd.DataFrame({"model": [json.dumps([m.weights, m.cuts.tolist()])]})
+        m = fit_rows([dict(zip(w, n.tolist())) for w, n in zip(rows["words"], rows["times"])], rows["toxic"].tolist())
+        return pd.DataFrame({"model": [json.dumps([m.weights, m.cuts.tolist(), m.least])]})
 
-    found = rows.select("id", "text", "toxic").mapInArrow(split, "one int, id string, toxic int, words array<string>").groupBy("one").applyInPandas(train, "model string").collect()
+    found = rows.select("id", "text", "toxic").mapInArrow(split, "one int, id string, toxic int, words array<string>, times array<int>").groupBy("one").applyInPandas(train, "model string").collect()
     return Grader(*json.loads(found[0]["model"])) if found else Grader({}, [])
 
 
