@@ -6,8 +6,9 @@ A record's headers are parsed first; the payload of a record that no predicate w
 ``payload`` is off, is skipped undecoded (in an uncompressed file by seeking).
 
 Writing: each task writes a file of its own name, records in gzip members of their own; the
-driver's commit lists the files of the tasks that succeeded in a manifest, and readers read what
-it lists, so a task that ran twice or was lost leaves nothing that is read.
+driver's commit lists the files of the tasks that succeeded in a manifest of its own, and readers
+read what the manifests of a path list, so a task that ran twice or was lost leaves nothing that
+is read, and a later write adds to an archive.
 
 Files are reached through ``pyarrow.fs``, so the path may be in any store it knows.
 
@@ -34,12 +35,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceArrowWriter, DataSourceReader, EqualTo, In, InputPartition, WriterCommitMessage
 
-MANIFEST = "_manifest.json"
+MANIFEST = "_manifest-"  # a file a job
 SCHEMA = "record_id string, record_type string, target_uri string, date string, payload_digest string, payload_length long, refers_to string, payload binary"
 #: Names of the fields (fixed values of the format; the length of a revisited payload is an extension).
 FIELDS = {"record_id": "WARC-Record-ID", "record_type": "WARC-Type", "target_uri": "WARC-Target-URI", "date": "WARC-Date", "payload_digest": "WARC-Payload-Digest", "payload_length": "X-Payload-Length", "refers_to": "WARC-Refers-To"}
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
-BATCH_BYTES = 8 << 20
+BATCH_BYTES, SALTS = 8 << 20, 16
 
 
 def digest(payload: bytes) -> str:
@@ -116,13 +117,16 @@ class WarcReader(DataSourceReader):
 
     def partitions(self):
         store, path = fs.FileSystem.from_uri(self.path)
-        if store.get_file_info(f"{path}/{MANIFEST}").type == fs.FileType.File:
-            with store.open_input_stream(f"{path}/{MANIFEST}") as f:
-                names = [f"{path}/{n}" for n in json.loads(f.read())]
-        elif store.get_file_info(path).type == fs.FileType.File:
+        if store.get_file_info(path).type == fs.FileType.File:
             names = [path]
         else:
-            names = sorted(x.path for x in store.get_file_info(fs.FileSelector(path, recursive=True)) if x.path.endswith((".warc", ".warc.gz")))
+            found = [x.path for x in store.get_file_info(fs.FileSelector(path, recursive=True))]
+            lists = [x for x in found if x.rpartition("/")[2].startswith(MANIFEST)]
+            names = {x for x in found if x.endswith((".warc", ".warc.gz"))} if not lists else set()
+            for at in lists:
+                with store.open_input_stream(at) as f:
+                    names |= {f"{path}/{n}" for n in json.loads(f.read())}
+            names = sorted(names)
         return [WarcFile(n) for n in names] or [WarcFile(None)]
 
     def read(self, partition):
@@ -175,7 +179,7 @@ class WarcWriter(DataSourceArrowWriter):
     def commit(self, messages):
         store, path = fs.FileSystem.from_uri(self.path)
         store.create_dir(path, recursive=True)
-        with store.open_output_stream(f"{path}/{MANIFEST}", compression=None) as out:
+        with store.open_output_stream(f"{path}/{MANIFEST}{uuid.uuid4().hex}.json", compression=None) as out:
             out.write(json.dumps(sorted(m.name for m in messages if m and m.name)).encode())
 
     def abort(self, messages):
@@ -222,7 +226,10 @@ def write_archive(pages: DataFrame, path: str, id_col: str = "page_id", url_col:
     # The small columns find the responses; payloads only meet the few rows that are revisits.
     small = rows.where(F.length("payload") >= least_bytes).select("id", "sha")
     first = small.groupBy("sha").agg(F.max("id").alias("response"), F.count(F.lit(1)).alias("n")).where("n > 1 and response is not null").select("sha", "response")
-    again = small.join(first, "sha").where(~F.col("id").eqNullSafe(F.col("response"))).distinct()
+    # A very common payload is dealt by salt, so that its rows don't meet in one task.
+    first = first.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    small = small.withColumn("salt", F.pmod(F.xxhash64("id"), F.lit(SALTS)).cast("int"))
+    again = small.join(first, ["sha", "salt"]).where(~F.col("id").eqNullSafe(F.col("response"))).distinct()
     again = again.select(F.col("id").alias("again_id"), F.col("sha").alias("again_sha"), "response")
     same = F.col("id").eqNullSafe(F.col("again_id")) & (F.col("sha") == F.col("again_sha"))
     out = rows.join(again, same, "left").select(
