@@ -43,6 +43,7 @@ CHUNK = 1 << 17  # bytes of text handled at once
 PLACE = np.uint64((1 << 21) - 1)
 BAND = 16
 FILTER_BITS = 25
+SALTS = 8
 KEY = ["__k1", "__k2"]
 MEASURES = [("n_bytes", "long"), ("n_removed", "long"), ("n_spans", "long"), ("kept_sha256", "string")]
 #: ``start`` is a run's first window; ``tail`` packs the distance from there to its place and its size.
@@ -198,6 +199,13 @@ def _find_windows(length: int, banded: bool):
     return run
 
 
+def _semi(rows: DataFrame, keys: DataFrame, on: list[str]) -> DataFrame:
+    """Semi-join with distinct ``keys``, each dealt to ``SALTS`` tasks: one key may hold a third of the rows."""
+    keys = keys.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    salted = rows.withColumn("salt", F.pmod(F.xxhash64(*KEY, "start"), F.lit(SALTS)).cast("int"))
+    return salted.join(keys, [*on, "salt"], "left_semi").drop("salt")
+
+
 def _refine(rows: DataFrame, ids: list[str], place: list[str]) -> tuple[DataFrame, DataFrame]:
     """One round over ``bucket`` and ``ids``: rows (``alone`` ones) whose refined bucket holds others,
     and, where a bucket of several rows still has one that stands alone, one row of each of its
@@ -205,9 +213,9 @@ def _refine(rows: DataFrame, ids: list[str], place: list[str]) -> tuple[DataFram
     spark = rows.sparkSession
     weight = F.sum(F.when(F.col("alone"), 1).otherwise(2)).alias("n")
     refined = save_table(spark, rows.groupBy("bucket", *ids).agg(weight, F.min(F.struct(*place)).alias("one")), "refined")
-    equal = rows.where("alone").join(refined.where("n > 1").select("bucket", *ids), ["bucket", *ids], "left_semi").select(*place)
+    equal = _semi(rows.where("alone"), refined.where("n > 1").select("bucket", *ids), ["bucket", *ids]).select(*place)
     undecided = refined.groupBy("bucket").agg(F.sum("n").alias("all"), F.min("n").alias("least")).where("`all` > 1 and least = 1").select("bucket")
-    asked = refined.join(undecided, "bucket", "left_semi").select("one.*", (F.col("n") == 1).alias("alone"))
+    asked = _semi(refined.withColumns({k: F.col(f"one.{k}") for k in (*KEY, "start")}), undecided, ["bucket"]).select("one.*", (F.col("n") == 1).alias("alone"))
     return equal, asked
 
 
@@ -291,7 +299,7 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     # Found twice rather than written: most runs are alone in their bucket and go here.
     runs = keyed.select(*KEY, "__raw").mapInArrow(_find_runs(length), RUN)
     shared = runs.groupBy("bucket").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("bucket")
-    runs = save_table(spark, runs.join(shared, "bucket", "left_semi").withColumn("alone", F.lit(True)), "shared-runs")
+    runs = save_table(spark, _semi(runs, shared, ["bucket"]).withColumn("alone", F.lit(True)), "shared-runs")
     place = [*KEY, "start", "tail"]
     equal, asked = _refine(runs, ["id_a"], place)
 
