@@ -5,12 +5,18 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions.codes import generalise
+from .taxonomy import Taxonomy, assign_codes
+
 
 def numeric_levels(df: DataFrame, item_col: str, value_col: str, fanouts: list[int], method: str = "equidepth", accuracy: int = 10_000, exact: bool = False) -> DataFrame:
     """``item, bin1, bin2, …``: nested bins, each level splitting every bin of the one above.
 
     One quantile pass gives all cut points: the bounds of the finest level hold the coarser ones.
-    The bins are found by a range join with the (bounded) list of finest bins."""
+    The bins are found by a range join with the (bounded) list of finest bins. Values that are null,
+    not a number or infinite have no place in a distribution: they neither shape the bins nor get
+    one, and their items are left out."""
+    df = df.where(F.col(value_col).isNotNull() & (F.abs(F.col(value_col).cast("double")) < F.lit(float("inf"))))
     n = 1
     for f in fanouts:
         n *= f
@@ -43,3 +49,16 @@ def rebalance(nodes: DataFrame, ones: DataFrame, max_fanout: int, heavy: int) ->
     ranked = n.withColumn("before", F.coalesce(F.sum(small).over(light), F.lit(0))).withColumn("seen", F.coalesce(F.sum(F.when(F.col("n") < heavy, 1).otherwise(0)).over(light), F.lit(0)))
     group = F.greatest(F.floor(F.col("before") / heavy), F.floor(F.col("seen") / max_fanout)).cast("long")
     return ranked.select("level", "code", "parent", "n", F.when(F.col("n") >= heavy, F.concat(F.lit("own:"), F.col("code").cast("string"))).otherwise(F.concat(F.lit("grp:"), group.cast("string"))).alias("grp"))
+
+
+def rebalanced(tax: Taxonomy, groups: DataFrame, level: int) -> Taxonomy:
+    """The taxonomy with the groups of ``rebalance`` as a level of their own above ``level``, ready to
+    be mined. Items whose node is in no group are left out."""
+    node = generalise(F.col("code"), tax.layout.mask(level))
+    up = generalise(F.col("code"), tax.layout.mask(level - 1))
+    named = groups.where(F.col("level") == level).select(F.col("code").alias("node"), "grp")
+    items = tax.items.select("item", "code", node.alias("node"), up.alias("up")).join(named, "node")
+    keep = [generalise(F.col("code"), tax.layout.mask(i)).alias(f"l{i}") for i in range(1, tax.depth + 1)]
+    items = items.select("item", *keep, "grp")
+    names = [*(f"l{i}" for i in range(1, level)), "grp", *(f"l{i}" for i in range(level, tax.depth + 1))]
+    return assign_codes(items, "item", names)

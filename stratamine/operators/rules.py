@@ -21,12 +21,23 @@ def confident(n_both, n_ante, thresholds: Thresholds, level):
 
 
 def _splits(itemsets: DataFrame, max_consequent: int | None) -> DataFrame:
-    """Every split of each set into two nonempty parts."""
-    sets = itemsets.where(F.size("itemset") > 1).select("level", "itemset", "n", "n_total", F.explode(F.sequence(F.lit(1), F.expr("shiftleft(1, size(itemset)) - 2"))).alias("mask"))
-    picked = F.expr("filter(itemset, (x, i) -> (shiftright(mask, i) & 1) = 1)")
-    rest = F.expr("filter(itemset, (x, i) -> (shiftright(mask, i) & 1) = 0)")
-    out = sets.select("level", picked.alias("antecedent"), rest.alias("consequent"), F.col("n").alias("n_both"), "n_total")
-    return out if max_consequent is None else out.where(F.size("consequent") <= max_consequent)
+    """Every split of each set into two nonempty parts; with ``max_consequent`` only the splits of
+    so small a consequent are made."""
+    sets = itemsets.where(F.size("itemset") > 1).select("level", "itemset", "n", "n_total")
+    if max_consequent is None:
+        sets = sets.withColumn("mask", F.explode(F.expr("sequence(1L, shiftleft(1L, size(itemset)) - 2)")))
+        picked = F.expr("filter(itemset, (x, i) -> (shiftright(mask, i) & 1) = 1)")
+        rest = F.expr("filter(itemset, (x, i) -> (shiftright(mask, i) & 1) = 0)")
+        return sets.select("level", picked.alias("antecedent"), rest.alias("consequent"), F.col("n").alias("n_both"), "n_total")
+    part = sets.withColumn("places", F.explode(F.transform(F.sequence(F.lit(1), F.size("itemset")), lambda i: F.array(i))))
+    every = part
+    for _ in range(max_consequent - 1):
+        later = F.expr("filter(sequence(1, size(itemset)), i -> i > element_at(places, -1))")
+        part = part.withColumn("next", F.explode(later)).withColumn("places", F.concat("places", F.array("next"))).drop("next")
+        every = every.unionByName(part)
+    ante = F.expr("filter(itemset, (x, i) -> not array_contains(places, i + 1))")
+    cons = F.expr("filter(itemset, (x, i) -> array_contains(places, i + 1))")
+    return every.where(F.size("places") < F.size("itemset")).select("level", ante.alias("antecedent"), cons.alias("consequent"), F.col("n").alias("n_both"), "n_total")
 
 
 def derive_rules(itemsets: DataFrame, thresholds: Thresholds, max_consequent: int | None = None) -> DataFrame:
@@ -44,7 +55,8 @@ def derive_crossing_rules(itemsets: DataFrame, ones: DataFrame, tax: Taxonomy, t
     with an ancestor added holds in the same baskets); a rule whose consequent generalises an
     antecedent item is trivial and goes, as do sides that hold an item beside its own ancestor.
 
-    Antecedents that no table lists (under their own level's threshold) are counted in one pass."""
+    Antecedents are counted in one pass over the baskets: those that no table lists are under their
+    own level's threshold, and those that several tables list have one count."""
     lay = tax.layout
     base = itemsets.select("level", "itemset", "n", "n_total")
     up = F.filter(F.flatten(F.transform("itemset", lambda x: F.array(*(generalise(x, lay.mask(i)) for i in range(1, lay.depth))))), lambda a: ~F.array_contains("itemset", a) & (a != 0))

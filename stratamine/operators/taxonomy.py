@@ -80,20 +80,26 @@ def assign_codes(items: DataFrame, item_col: str, levels: list[str], nulls: str
     return Taxonomy(tuple(levels), layout, coded, paths, nulls)
 
 
-def from_edges(edges: DataFrame, items: DataFrame, item_col: str, node_col: str, max_depth: int = 8, nulls: str = "drop") -> Taxonomy:
+def from_edges(edges: DataFrame, items: DataFrame, item_col: str, node_col: str, max_depth: int | None = None, nulls: str = "drop") -> Taxonomy:
     """A taxonomy from (parent, child) edges; ``items`` names the node each item hangs on.
 
-    Paths grow from the roots, a join a level; a node with several parents is refused."""
+    Paths grow from the roots, a join a level, to the deepest leaf. A node with several parents, a
+    cycle, and a tree deeper than ``max_depth`` (where given) are refused."""
     if edges.groupBy("child").agg(F.count_distinct("parent").alias("n")).where("n > 1").limit(1).count():
         raise ValueError("a node has two parents")
     edges = edges.select("parent", "child").distinct()
     level = edges.select(F.col("parent").alias("node")).distinct().join(edges.select(F.col("child").alias("node")), "node", "left_anti").select("node", F.array("node").alias("path"))
     every, depth = level, 1
-    while depth < max_depth:
+    while True:
         level = level.join(edges, level["node"] == edges["parent"]).select(F.col("child").alias("node"), F.concat("path", F.array("child")).alias("path"))
         if not level.limit(1).count():
             break
         every, depth = every.unionByName(level), depth + 1
+        if max_depth is not None and depth > max_depth:
+            raise ValueError(f"the tree is deeper than {max_depth} levels")
+    nodes = edges.select(F.explode(F.array("parent", "child")).alias("node")).distinct()
+    if nodes.join(every.select("node"), "node", "left_anti").limit(1).count():
+        raise ValueError("the edges hold a cycle")
     names = [f"level{i}" for i in range(1, depth + 1)]
     rows = items.join(every, items[node_col] == every["node"]).select(F.col(item_col).alias("item"), *(F.get("path", F.lit(i)).alias(n) for i, n in enumerate(names)))
     return assign_codes(rows, "item", names, nulls)
