@@ -489,3 +489,16 @@ def _words(spark, sf_dir, step):
 
 for _i, _setting in enumerate(WORD_SWEEP):
     register(f"q_words_step{_i + 1}", _word_sql(W.percent(_setting)), step=_i)(_words)
+
+# --- the other settings of the experiments on the given tables --------------------------------------
+
+
+def _workload(spark, sf_dir, baskets, tax, thresholds):
+    rows, taxonomy = _once(spark, sf_dir, ("t1", baskets, tax), lambda: W.encoded(spark, sf_dir, baskets, tax))
+    return _once(spark, sf_dir, ("workload", baskets, tax, thresholds), lambda: mine(rows, taxonomy, thresholds, "refine_once_wide")).named()
+
+
+for _key, _workload_name, _step in (("q_w4_printed", "w4", 0), ("q_w4_low", "w4", 2), ("q_w5_printed", "w5", 0), ("q_w6_low", "w6", 1), ("q_w7", "w7", 0), ("q_w7_low", "w7", 1)):
+    _bk, _tax, _settings = W.SETTINGS[_workload_name]
+    _th = W.percent(_settings[_step])
+    register(_key, S.mined_all(_tax, _bk, _th), baskets=_bk, tax=_tax, thresholds=_th)(_workload)

@@ -98,7 +98,7 @@ def test_edges_empty_exact_threshold_and_depth(spark):
     assert mine(baskets, tax, Thresholds((5,)), "raw_wide").cells() == {(1, 1): 2}
     assert Thresholds.percent(1).count(1, 14743) == 148
     with pytest.raises(ValueError):
-        mine(baskets, tax, Thresholds(W.EXAMPLE_MINSUP), "raw_wide", max_candidates=2)
+        mine(baskets, tax, Thresholds(W.EXAMPLE_MINSUP), "raw_wide", max_candidates=1)
     with pytest.raises(ValueError):
         Layout((32, 32))
 
