@@ -50,8 +50,12 @@ AGREEMENT = 0.6
 TABLE, SLICES, DF_FLOOR = 1 << 22, 64, 0.0002
 TABLE_SHIFT = np.uint64(64 - 22)
 IDF_LEVELS = 32
-#: Texts compared pair by pair in one group; larger groups are split into cells of about this size.
+#: Bands of up to so many texts are compared pair by pair; larger ones are joined by prefixes.
 SMALL = 32
+#: Texts of a group that one task compares with as many others; larger groups are cut into cells.
+BLOCK = 512
+#: Characters of text in a block of the exact verification, about; a cell holds two blocks.
+BLOCK_CHARS = 1 << 22
 DRAWS = 1 << 16
 FAN_IN = 64
 
@@ -250,17 +254,77 @@ def _agree(x: Column, y: Column) -> Column:
     return F.when(fits, equal).otherwise(0) >= math.ceil(AGREEMENT * SAMPLES)
 
 
+def _halves(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """The 16-byte values of a binary column as two numbers each."""
+    flat = np.frombuffer(b"".join(column.to_pylist()), np.uint64).reshape(-1, 2)
+    return flat[:, 0], flat[:, 1]
+
+
+def _equal_marks(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """How many marks each row of ``x`` has in common with each row of ``y``."""
+    if len(x) * len(y) <= 1 << 12:
+        return (x[:, None, :] == y[None, :, :]).sum(axis=2)
+    equal = np.zeros((len(x), len(y)), np.uint8)
+    for k in range(SAMPLES):
+        equal += x[:, k, None] == y[None, :, k]
+    return equal
+
+
+def _compare_cells(batches):
+    """Pairs of each cell that may be alike. Rows come sorted by cell; one that a batch cuts is
+    held back until its last row is there."""
+    least = math.ceil(AGREEMENT * SAMPLES)
+    held = None
+
+    def compare(rows: pa.RecordBatch, starts: np.ndarray) -> pa.RecordBatch:
+        node, root, marks, weight, second, mixed, i, j = (rows.column(k) for k in ("node", "root", "marks", "weight", "second", "mixed", "i", "j"))
+        r0, r1 = _halves(root)
+        marks = marks.flatten().to_numpy(zero_copy_only=False).reshape(-1, SAMPLES)
+        weight = weight.to_numpy(zero_copy_only=False)
+        second, mixed = (c.to_numpy(zero_copy_only=False) for c in (second, mixed))
+        own = ~mixed & (i.to_numpy() == j.to_numpy())
+        left, right = [], []
+        for a, b in zip(starts[:-1], starts[1:]):
+            x = np.arange(a, b) if own[a] else a + np.flatnonzero(~second[a:b])
+            y = x if own[a] else a + np.flatnonzero(second[a:b])
+            if not len(x) or not len(y):
+                continue
+            good = _equal_marks(marks[x], marks[y]) >= least
+            u, v = (x[k] if n == 0 else y[k] for n, k in enumerate(np.nonzero(good)))
+            fits = np.minimum(weight[u], weight[v]) >= SIMILARITY * (1 - 1e-9) * np.maximum(weight[u], weight[v])
+            fits &= (r0[u] != r0[v]) | (r1[u] != r1[v])
+            if own[a]:
+                fits &= u < v
+            left.append(u[fits])
+            right.append(v[fits])
+        none = [np.empty(0, np.int64)]
+        return pa.RecordBatch.from_arrays([node.take(pa.array(np.concatenate(side + none))) for side in (left, right)], ["node", "other"])
+
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        rows = batch if held is None else pa.Table.from_batches([held, batch]).combine_chunks().to_batches()[0]
+        cell = [rows.column(k).to_numpy(zero_copy_only=False) for k in ("group", "mixed", "i", "j")]
+        new = np.flatnonzero(np.any([c[1:] != c[:-1] for c in cell], axis=0)) + 1
+        last = int(new[-1]) if len(new) else 0
+        if last:
+            yield compare(rows.slice(0, last), np.concatenate([[0], new]))
+        held = rows.slice(last)
+    if held is not None:
+        yield compare(held, np.array([0, held.num_rows]))
+
+
 def _cross_pairs(rows: DataFrame) -> DataFrame:
     """``a, b``: pairs of nodes of different classes that share a ``group`` and may be alike.
 
     ``rows`` are ``group, node, root, sign``. Nodes outside a group's largest class are dealt to
-    blocks of about ``SMALL``, those of the largest class too; a cell is a pair of blocks, none
+    blocks of about ``BLOCK``, those of the largest class too; a cell is a pair of blocks, none
     of them both of the largest class. So no task holds a large group, and rows grow with the
     nodes times the blocks they must meet."""
     spark = rows.sparkSession
     sizes = rows.groupBy("group", "root").agg(F.count(F.lit(1)).alias("n"))
     sizes = sizes.groupBy("group").agg(F.max(F.struct("n", "root")).alias("big"), F.sum("n").alias("all")).where("big.n < `all`")
-    blocks = lambda n: F.ceil(n / SMALL).cast("int")
+    blocks = lambda n: F.ceil(n / BLOCK).cast("int")
     sizes = sizes.select("group", F.col("big.root").alias("largest"), blocks(F.col("big.n")).alias("n_in"), blocks(F.col("all") - F.col("big.n")).alias("n_out"))
     dealt = rows.join(sizes, "group").withColumn("inside", F.col("root") == F.col("largest"))
     mine = F.pmod(F.xxhash64("node"), F.when(F.col("inside"), F.col("n_in")).otherwise(F.col("n_out"))).cast("int")
@@ -272,13 +336,9 @@ def _cross_pairs(rows: DataFrame) -> DataFrame:
     own = F.transform(span(F.col("n_out")), lambda j: F.struct(F.least(F.col("block"), j).alias("i"), F.greatest(F.col("block"), j).alias("j"), F.lit(False).alias("mixed")))
     cells = dealt.select("group", "node", "root", "sign", "inside", "block", F.explode(F.when(F.col("inside"), met).otherwise(F.concat(meets, own))).alias("cell"))
     side = F.when(F.col("cell.mixed"), F.col("inside")).otherwise(F.col("block") == F.col("cell.j"))
-    member = F.struct("node", "root", "sign", side.alias("second"), "block")
-    cells = cells.groupBy("group", "cell").agg(F.collect_list(member).alias("members"))
-    one = cells.select("cell", "members", F.explode("members").alias("x"))
-    one = one.where(~F.col("x.second") | (~F.col("cell.mixed") & (F.col("cell.i") == F.col("cell.j"))))
-    same = ~F.col("cell.mixed") & (F.col("cell.i") == F.col("cell.j"))
-    found = F.filter("members", lambda y: F.when(same, y["node"] > F.col("x.node")).otherwise(y["second"]) & (y["root"] != F.col("x.root")) & _agree(F.col("x.sign"), y["sign"]))
-    pairs = one.select("x.node", F.explode(found).alias("y")).select("node", F.col("y.node").alias("other"))
+    cells = cells.select("group", "cell.mixed", "cell.i", "cell.j", "node", "root", "sign.marks", "sign.weight", side.alias("second"))
+    cells = cells.repartition("group", "mixed", "i", "j").sortWithinPartitions("group", "mixed", "i", "j")
+    pairs = cells.mapInArrow(_compare_cells, "node binary, other binary")
     return save_table(spark, pairs.select(F.least("node", "other").alias("a"), F.greatest("node", "other").alias("b")).distinct(), "pairs")
 
 
@@ -318,23 +378,33 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     signs = nodes.select("node", "sign")
 
     def verify(batches):
+        """Rows of a cell: its texts, each once, then its pairs."""
         shingles, weights = Shingles(), Weights(levels.value)
-        held, known = None, None
-        for batch in batches:
-            keep = []
-            for at in range(batch.num_rows):
-                left, a, b = (batch.column(i)[at].as_py() for i in (0, 2, 3))
-                if left != held:
-                    names, counts = shingles.of(a)
-                    held, known = left, (names, weights.of(names, counts))
-                names, counts = shingles.of(b)
-                keep.append(similarity(known, (names, weights.of(names, counts))) >= SIMILARITY)
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(keep)], ["a", "b", "alike"])
+        cell, known = None, {}
+        with working_memory():
+            for batch in batches:
+                left, right = [], []
+                for x, y, a, b, text in zip(*(c.to_pylist() for c in batch.columns)):
+                    if (x, y) != cell:
+                        cell, known = (x, y), {}
+                    if b is None:
+                        names, counts = shingles.of(text)
+                        known[a] = names, weights.of(names, counts)
+                    elif similarity(known[a], known[b]) >= SIMILARITY:
+                        left.append(a)
+                        right.append(b)
+                yield pa.RecordBatch.from_arrays([pa.array(left, pa.binary()), pa.array(right, pa.binary())], ["a", "b"])
 
     def alike(pairs):
-        both = pairs.join(texts.select(F.col("node").alias("b"), F.col("text").alias("b_text")), "b")
-        both = both.join(texts.select(F.col("node").alias("a"), F.col("text").alias("a_text")), "a").select("a", "b", "a_text", "b_text")
-        return save_table(spark, both.mapInArrow(verify, "a binary, b binary, alike boolean").where("alike").select("a", "b"), "alike")
+        """The saved ``pairs`` that are similar. Nodes are dealt to blocks of about ``BLOCK_CHARS`` of
+        text; a cell is two blocks that some pair joins, and is sent each text it needs once."""
+        block = lambda c: F.pmod(F.xxhash64(F.lit(5), c), F.lit(n_blocks)).cast("int")
+        pairs = pairs.select(block(F.col("a")).alias("x"), block(F.col("b")).alias("y"), "a", "b")
+        need = pairs.select("x", "y", F.col("a").alias("node")).unionByName(pairs.select("x", "y", F.col("b").alias("node"))).distinct()
+        need = need.join(texts, "node").select("x", "y", F.col("node").alias("a"), F.lit(None).cast("binary").alias("b"), "text")
+        cells = need.unionByName(pairs.withColumn("text", F.lit(None).cast("string"))).repartition("x", "y")
+        cells = cells.sortWithinPartitions("x", "y", F.col("b").isNotNull())
+        return save_table(spark, cells.mapInArrow(verify, "a binary, b binary"), "alike")
 
     # Every text of a band against the band's leader.
     bands = nodes.select("node", F.explode("bands").alias("band"))
@@ -348,6 +418,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     needed = shared.select("node").distinct()  # texts that may ever be verified
     texts = base.where("node is not null").select("node", "text").join(needed, "node", "left_semi")
     texts = save_table(spark, texts.dropDuplicates(["node"]), "texts")
+    n_blocks = (texts.agg(F.sum(F.length("text"))).first()[0] or 0) // BLOCK_CHARS + 1
     roots = save_table(spark, components(alike(tried)), "roots")
 
     # The other texts of a band, where they are of several classes.
