@@ -10,7 +10,7 @@ they are is found from the order of merges alone.
 
 Texts are first cut by the tokenizer's pattern. The cut is done for a whole batch of texts at
 once on arrays of character classes, and distinct pieces are remembered within a task, in a
-cache of bounded size. Vocabulary and cache go at the task's end.
+cache of bounded size. Unpacked vocabulary and cache go at the task's end.
 
 Defined results: a null text is an empty one and gives no ids; text of any length is encoded
 whole; each row is encoded on its own, so repeats give equal rows; other columns pass through
@@ -21,6 +21,7 @@ from __future__ import annotations
 
 import base64
 import hashlib
+import pickle
 from itertools import chain, islice
 
 import numpy as np
@@ -215,12 +216,16 @@ def cut_points(chars: np.ndarray, kind: np.ndarray) -> np.ndarray:
     return np.flatnonzero(starts)
 
 
+def tables(path: str) -> tuple[Vocabulary, np.ndarray]:
+    return Vocabulary.from_file(path), character_classes()
+
+
 class BatchEncoder:
     """Encodes and decodes lists of texts; holds the cache of a task."""
 
-    def __init__(self, path: str):
-        self.vocabulary = Vocabulary.from_file(path)
-        self.kind = character_classes()
+    def __init__(self, source: str | bytes):
+        """``source`` is a rank file or its packed tables."""
+        self.vocabulary, self.kind = pickle.loads(source) if isinstance(source, bytes) else tables(source)
         self.cache: dict[bytes, tuple[int, ...]] = {}
         top = max(self.vocabulary.tokens) + 1
         self.bytes_of = [self.vocabulary.tokens.get(i, b"") for i in range(top)]
@@ -258,16 +263,19 @@ class BatchEncoder:
 def encode_documents(docs: DataFrame, vocabulary_path: str, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = True) -> DataFrame:
     """``id, n_tokens, ids_sha256, decoded_sha256`` and, with ``with_ids``, ``ids``.
 
-    ``vocabulary_path`` is a rank file that every executor can open. The digest of the decoded
-    bytes is made from the ids alone."""
+    ``vocabulary_path`` is a rank file that the driver can open; its tables are made there once and
+    broadcast as one packed value, whose size depends on the vocabulary alone (about 5 MB for 50,000
+    tokens). The digest of the decoded bytes is made from the ids alone."""
     id_type = docs.schema[id_col].dataType.simpleString()
     schema = f"`{id_col}` {id_type}, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids
 
+    packed = docs.sparkSession.sparkContext.broadcast(pickle.dumps(tables(vocabulary_path), 5))
+
     def run(batches):
         enc = None  # made for the task and dropped with it: a worker keeps nothing for the next stage
         try:
             for batch in batches:
-                enc = enc or BatchEncoder(vocabulary_path)
+                enc = enc or BatchEncoder(packed.value)
                 for at in range(0, batch.num_rows, 500):
                     yield encoded(enc, batch.slice(at, 500))
         finally:
