@@ -224,13 +224,20 @@ def document_frequencies(docs: DataFrame, text_col: str) -> tuple[bytes, int]:
     return np.rint(np.clip(idf, 0, 1) * IDF_LEVELS).astype(np.uint8).tobytes(), n
 
 
+def _are_stars(links: DataFrame) -> bool:
+    """Whether every node has one link to a smaller node or only links to larger ones."""
+    ends = links.select(F.col("u").alias("node"), F.lit(1).alias("up"), F.lit(0).alias("down"))
+    ends = ends.unionByName(links.select(F.col("v").alias("node"), F.lit(0).alias("up"), F.lit(1).alias("down")))
+    ends = ends.groupBy("node").agg((F.sum("up") + F.max("down")).alias("ends"))
+    return (ends.agg(F.max("ends")).first()[0] or 0) <= 1
+
+
 def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     """``node, root`` for every node of the edges: alternating large-star and small-star steps,
-    each a minimum by node and a join, until nothing changes."""
+    each a minimum by node and a join, until the links are stars round the roots."""
     spark = edges.sparkSession
     now = save_table(spark, edges.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).where("u != v").distinct(), "links")
-    before = None
-    while True:
+    while not _are_stars(now):
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("m", "u").alias("m"))
         large = both.join(low, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"))
@@ -239,10 +246,6 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
         small = large.join(low, "u")
         small = small.select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(low.select("u", F.col("m").alias("v")))
         now = save_table(spark, small.where("u != v").distinct(), "links")
-        state = now.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
-        if state == before:
-            break
-        before = state
     roots = now.select(F.col("v").alias("node")).distinct().select("node", F.col("node").alias("root"))
     return now.select(F.col("u").alias("node"), F.col("v").alias("root")).unionByName(roots)
 
