@@ -15,6 +15,7 @@ as local relations to cut their lineage; larger ones stay distributed."""
 
 from __future__ import annotations
 
+import hashlib
 from collections import Counter
 from dataclasses import dataclass, field
 
@@ -69,7 +70,7 @@ LOCAL_ROWS = 200_000
 
 
 class _Run:
-    def __init__(self, baskets, tax, thresholds, schedule, counting, max_k, max_candidates):
+    def __init__(self, baskets, tax, thresholds, schedule, counting, max_k, max_candidates, run_dir=None):
         self.tax, self.thresholds, self.counting, self.max_k, self.max_candidates = tax, thresholds, counting, max_k, max_candidates
         self.ledger, self.held, self.parts = PassLedger(schedule), [], []
         self.depth = min(thresholds.levels, tax.depth)
@@ -83,6 +84,8 @@ class _Run:
         self.minsup = {i: thresholds.count(i, self.n) for i in range(1, self.depth + 1)}
         self.ones: dict[int, DataFrame] = {}
         self.n_ones: dict[int, int] = {}
+        setting = repr((self.n, sorted(self.minsup.items()), tax.levels, tax.layout, tax.nulls))
+        self.run_dir = run_dir and f"{run_dir}/{hashlib.md5(setting.encode()).hexdigest()}"
 
     def hold(self, df: DataFrame) -> DataFrame:
         self.held.append(df.persist(StorageLevel.MEMORY_AND_DISK))
@@ -129,6 +132,18 @@ class _Run:
         held.unpersist()
         return local, levels
 
+    def cell(self, name: str, df: DataFrame) -> tuple[DataFrame, Counter]:
+        """As ``settle``, kept in the run's folder; a cell that an earlier run finished is read back."""
+        if self.run_dir is None:
+            return self.settle(df)
+        spark, path = df.sparkSession, f"{self.run_dir}/{name}"
+        done = spark._jvm.org.apache.hadoop.fs.Path(f"{path}/_SUCCESS")
+        if done.getFileSystem(spark._jsc.hadoopConfiguration()).exists(done):
+            self.watched.clear()
+        else:
+            df.write.mode("overwrite").parquet(path)
+        return self.settle(spark.read.schema(df.schema).parquet(path))
+
     def found(self, df: DataFrame, k: int) -> None:
         low = low_by_level(self.minsup)
         self.parts.append(df.select(F.col("level").cast("int").alias("level"), F.lit(k).alias("k"), "itemset", F.col("n").cast("long").alias("n"), F.lit(self.n).cast("long").alias("n_total"), low.alias("minsup_n")))
@@ -177,7 +192,8 @@ class _Run:
                 break
             self.ledger.start()
             rows = level_rows(self.scan(df), codes, self.tax)
-            large, got = self.settle(count_support(rows, k, cand, counting, known, sizes | {k: offered}, self.longest).where(F.col("n") >= low_by_level(self.minsup)))
+            counted = count_support(rows, k, cand, counting, known, sizes | {k: offered}, self.longest).where(F.col("n") >= low_by_level(self.minsup))
+            large, got = self.cell(f"levels={'-'.join(map(str, levels))}/k={k}", counted)
             got = sum(got.values())
             self.ledger.add(table, levels[0] if len(levels) == 1 else 0, k, "sets", offered, got, self.rows_read())
             if not got:
@@ -277,12 +293,16 @@ def choose_schedule(survival: dict[int, float]) -> str:
     return "refine_once" if later and min(later) < STRONG_FIRST else "refine_once_wide"
 
 
-def mine(baskets: DataFrame, tax: Taxonomy, thresholds: Thresholds, schedule: str = "auto", counting: str = "auto", max_k: int | None = None, max_candidates: int = 10_000_000) -> MiningResult:
+def mine(baskets: DataFrame, tax: Taxonomy, thresholds: Thresholds, schedule: str = "auto", counting: str = "auto", max_k: int | None = None, max_candidates: int = 10_000_000, run_dir: str | None = None) -> MiningResult:
     """Large itemsets of every level, under large parents. ``baskets`` is a packed table of codes.
 
     Sets of every size are found unless ``max_k`` bounds it. ``max_candidates`` bounds the listed
-    candidates (from three items on) and raises an error that names the level."""
-    run = _Run(baskets, tax, thresholds, schedule, counting, max_k, max_candidates)
+    candidates (from three items on) and raises an error that names the level.
+
+    With ``run_dir``, a shared folder of this input's own, the sets of each size are written there
+    once counted; a later run on the same baskets and thresholds reads them instead of counting, and
+    its ledger shows no rows read for them."""
+    run = _Run(baskets, tax, thresholds, schedule, counting, max_k, max_candidates, run_dir)
     if schedule == "auto":
         run.ledger.start()
         survival = profile(run.scan(run.raw), tax, thresholds, run.n)

@@ -298,6 +298,21 @@ register(
 )(_crossing)
 
 
+# ``_base`` and ``_apart`` are those of level 3 here.
+register(
+    "q_crossing_geo_lv3_k3",
+    f"""{_base}
+    SELECT CAST(x.c AS VARCHAR) || '|' || CAST(y.c AS VARCHAR) || '|' || CAST(z.c AS VARCHAR) AS pattern, CAST(count(*) AS BIGINT) AS n
+    FROM pool x
+    JOIN pool y ON x.tid = y.tid AND x.c < y.c AND {_apart('x', 'y')}
+    JOIN pool z ON y.tid = z.tid AND y.c < z.c AND {_apart('x', 'z')} AND {_apart('y', 'z')}
+    WHERE greatest(x.d, y.d, z.d) = 3
+    GROUP BY x.c, y.c, z.c HAVING count(*) >= {S.least(CROSS.minsup[2])}""",
+    level=3,
+    k=3,
+)(_crossing)
+
+
 @register("q_rules_crossing_geo")
 def _crossing_rules(spark, sf_dir):
     baskets, tax = _encoded(spark, sf_dir, "geo")

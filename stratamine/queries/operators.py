@@ -12,7 +12,7 @@ from ..functions import udfs
 from ..functions.codes import pattern
 from ..operators.encode import pack
 from ..plans import workloads as W
-from ..sources import tables
+from ..sources import basketgen, tables
 from ..sources.synth import synth_baskets, synth_taxonomy
 from ..streaming import baskets as streams
 from . import sql as S
@@ -208,6 +208,12 @@ def _synth_wide(spark, sf_dir):
     return synth_baskets(spark, 100_000, mean_set=4, mean_basket=10)
 
 
+@register("q_basketgen")
+def _basketgen(spark, sf_dir):
+    basketgen.register(spark)
+    return spark.read.format("basketgen").option("baskets", 100_000).option("meanSet", 4).option("meanBasket", 10).load()
+
+
 @register("q_synth_taxonomy")
 def _synth_tax(spark, sf_dir):
     return synth_taxonomy(spark, 8, (5, 5, 5)).items

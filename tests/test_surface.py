@@ -15,7 +15,7 @@ from stratamine.operators.taxonomy import from_edges
 from stratamine.plans import experiments, viz
 from stratamine.plans import workloads as W
 from stratamine.plans.schedules import mine
-from stratamine.sources import tables
+from stratamine.sources import basketgen, tables
 
 EXAMPLE = Thresholds(W.EXAMPLE_MINSUP, (0.5, 0.7, 0.5))
 
@@ -130,3 +130,27 @@ def test_study_measures(spark):
     assert len(rows) == 4 and len({r["large"] for r in rows if r["n"] == 1000}) == 1
     assert all(set(order) == {"raw_wide", "refine_once_wide"} for order in experiments.ranks(rows).values())
     assert len(experiments.slope(rows)) == 2
+
+
+def test_rerun_reads_finished_cells(spark, tmp_path):
+    baskets, tax = W.example(spark)
+    key = ["level", F.col("itemset").cast("string").alias("itemset"), "n"]
+    for schedule in ("raw_wide", "refine_each"):
+        folder = f"{tmp_path}/{schedule}"
+        plain, first, again = (mine(baskets, tax, EXAMPLE, schedule, run_dir=d) for d in (None, folder, folder))
+        want = sorted(plain.itemsets.select(*key).collect())
+        assert sorted(first.itemsets.select(*key).collect()) == want == sorted(again.itemsets.select(*key).collect())
+        other = Thresholds((2, 2, 2), ())  # cells of other thresholds are not taken
+        assert mine(baskets, tax, other, schedule, run_dir=folder).cells() == mine(baskets, tax, other, schedule).cells()
+
+
+def test_basket_source(spark):
+    basketgen.register(spark)
+    read = lambda **o: spark.read.format("basketgen").options(baskets=2500, **o).load()
+    rows = sorted(map(tuple, read(partitions=1).collect()))
+    assert rows == sorted(map(tuple, read(partitions=3).collect())) != sorted(map(tuple, read(seed=2).collect()))
+    assert len(set(rows)) == len(rows) and {t for t, _ in rows} == set(range(2500))
+    assert 4 < len(rows) / 2500 < 6 and all(1 <= i <= 1000 for _, i in rows)
+    assert spark.read.format("basketgen").option("baskets", 0).load().count() == 0
+    with pytest.raises(Exception, match="must be positive"):
+        read(meanSet=0).collect()
