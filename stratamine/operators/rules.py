@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from ..functions.codes import generalise, own_mask, related
 from ..functions.thresholds import Thresholds
+from .encode import lookup
 from .taxonomy import Taxonomy
 
 
@@ -50,13 +51,33 @@ def derive_rules(itemsets: DataFrame, thresholds: Thresholds, max_consequent: in
     return rules.select("level", "antecedent", "consequent", "n_both", "n_ante", "n_total", (F.col("n_both") / F.col("n_total")).alias("support"), (F.col("n_both") / F.col("n_ante")).alias("confidence"), F.lit(False).alias("crossing"))
 
 
+def _counts(wanted: DataFrame, baskets: DataFrame, tax: Taxonomy) -> DataFrame:
+    """``antecedent, n_counted``: the baskets that hold each set. A basket's sets grow item by item,
+    in the order of codes, and only along prefixes of wanted sets."""
+    lay, wanted = tax.layout, wanted.persist()
+    longest = wanted.agg(F.max(F.size("antecedent"))).first()[0] or 0
+    up = F.flatten(F.transform("items", lambda x: F.array(*(generalise(x, lay.mask(i)) for i in range(1, lay.depth + 1)))))
+    nodes = baskets.select("tid", F.explode(F.array_distinct(up)).alias("x"))
+    nodes = nodes.join(lookup(wanted.select(F.explode("antecedent").alias("x")).distinct()), "x", "left_semi")
+    grown = nodes.groupBy("tid").agg(F.array_sort(F.collect_list("x")).alias("rest")).select(F.array().cast("array<bigint>").alias("antecedent"), "rest")
+    out = wanted.limit(0).withColumn("n_counted", F.lit(0).cast("long"))
+    for size in range(1, longest + 1):
+        grown = grown.select("antecedent", "rest", F.posexplode("rest").alias("at", "x"))
+        grown = grown.select(F.concat("antecedent", F.array("x")).alias("antecedent"), F.slice("rest", F.col("at") + 2, F.size("rest")).alias("rest"))
+        begun = wanted.where(F.size("antecedent") >= size).select(F.slice("antecedent", 1, size).alias("antecedent")).distinct()
+        grown = grown.join(lookup(begun), "antecedent", "left_semi")
+        whole = grown.join(lookup(wanted.where(F.size("antecedent") == size)), "antecedent", "left_semi")
+        out = out.unionByName(whole.groupBy("antecedent").agg(F.count(F.lit(1)).alias("n_counted")))
+    return out
+
+
 def derive_crossing_rules(itemsets: DataFrame, ones: DataFrame, tax: Taxonomy, thresholds: Thresholds, baskets: DataFrame, max_consequent: int | None = None) -> DataFrame:
     """Rules of level-crossing sets. Large ancestors of a set's members are admitted again (a set
     with an ancestor added holds in the same baskets); a rule whose consequent generalises an
     antecedent item is trivial and goes, as do sides that hold an item beside its own ancestor.
 
-    Antecedents are counted in one pass over the baskets: those that no table lists are under their
-    own level's threshold, and those that several tables list have one count."""
+    Antecedents that a table lists have its count. The others, under their own level's threshold, are
+    counted in the baskets."""
     lay = tax.layout
     base = itemsets.select("level", "itemset", "n", "n_total")
     up = F.filter(F.flatten(F.transform("itemset", lambda x: F.array(*(generalise(x, lay.mask(i)) for i in range(1, lay.depth))))), lambda a: ~F.array_contains("itemset", a) & (a != 0))
@@ -68,14 +89,11 @@ def derive_crossing_rules(itemsets: DataFrame, ones: DataFrame, tax: Taxonomy, t
     pure = lambda side: ~F.exists(side, lambda x: F.exists(side, lambda y: (x != y) & related(x, y, lay)))
     trivial = F.exists("consequent", lambda c: F.exists("antecedent", lambda a: a.bitwiseAND(own_mask(c, lay)) == c))
     rules = rules.where(pure("antecedent") & pure("consequent") & ~trivial)
-    wanted = rules.select("antecedent").distinct()
-    items = baskets.select("tid", F.explode("items").alias("c"))
-    nodes = F.array_distinct(F.array(*(generalise(F.col("c"), lay.mask(i)) for i in range(1, lay.depth + 1))))
-    member = items.select("tid", F.explode(nodes).alias("x")).distinct()
-    want = wanted.select("antecedent", F.explode("antecedent").alias("x"))
-    hit = member.join(F.broadcast(want) if want.count() <= 1_000_000 else want, "x").groupBy("antecedent", "tid").agg(F.count(F.lit(1)).alias("m")).where(F.col("m") == F.size("antecedent"))
-    ante = hit.groupBy("antecedent").agg(F.count(F.lit(1)).alias("n_ante"))
-    rules = rules.join(ante, "antecedent").where(confident(F.col("n_both"), F.col("n_ante"), thresholds, F.col("level")))
+    known = itemsets.select(F.array_sort("itemset").alias("antecedent"), F.col("n").alias("n_known")).dropDuplicates(["antecedent"])
+    rules = rules.join(known, "antecedent", "left").persist()
+    counted = _counts(rules.where("n_known is null").select("antecedent").distinct(), baskets, tax)
+    rules = rules.join(counted, "antecedent", "left").withColumn("n_ante", F.coalesce("n_known", "n_counted"))
+    rules = rules.where(confident(F.col("n_both"), F.col("n_ante"), thresholds, F.col("level")))
     return rules.select("level", "antecedent", "consequent", "n_both", "n_ante", "n_total", (F.col("n_both") / F.col("n_total")).alias("support"), (F.col("n_both") / F.col("n_ante")).alias("confidence"), F.lit(True).alias("crossing"))
 
 

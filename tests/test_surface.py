@@ -1,13 +1,14 @@
 """Sources, sinks, hierarchies, rules, graphs and plans that the other tests don't reach."""
 
 import json
+from itertools import combinations
 
 import pytest
 from pyspark.sql import functions as F
 
 from stratamine.functions.codes import generalise
 from stratamine.functions.thresholds import Thresholds
-from stratamine.operators import between, rules, support
+from stratamine.operators import between, crossing, rules, support
 from stratamine.operators.encode import encode_baskets, select_task
 from stratamine.operators.hierarchy import numeric_levels, rebalance, rebalanced
 from stratamine.operators.support import level_rows, node_counts, pairs_of
@@ -154,3 +155,26 @@ def test_basket_source(spark):
     assert spark.read.format("basketgen").option("baskets", 0).load().count() == 0
     with pytest.raises(Exception, match="must be positive"):
         read(meanSet=0).collect()
+
+
+def test_crossing_rules_by_brute_force(spark):
+    baskets, tax = W.example(spark)
+    masks = [tax.layout.mask(i) for i in range(1, tax.depth + 1)]
+    held = [{c & m for c in r["items"] for m in masks} for r in baskets.collect()]
+    found = crossing.mine_crossing(mine(baskets, tax, EXAMPLE, "raw_wide"), baskets).persist()
+    above = lambda x: {x & m for m in masks} - {x}
+    sets = {(r["level"], tuple(r["itemset"])) for r in found.collect()}
+    sets |= {(level, tuple(sorted((*s, a)))) for level, s in sets for x in s for a in above(x) if a not in s}
+    n = lambda s: sum(b >= set(s) for b in held)
+    apart = lambda s: not any(x in above(y) for x in s for y in s)
+    want = set()
+    for level, s in sets:
+        for ante in (a for k in range(1, len(s)) for a in combinations(s, k)):
+            cons = tuple(x for x in s if x not in ante)
+            plain = any(c in above(a) for c in cons for a in ante)
+            if apart(ante) and apart(cons) and not plain and n(s) >= EXAMPLE.confidence(level) * n(ante):
+                want.add((level, ante, cons, n(s), n(ante)))
+    got = rules.derive_crossing_rules(found, None, tax, EXAMPLE, baskets).collect()
+    assert len(got) == len(want) and {(r["level"], tuple(r["antecedent"]), tuple(r["consequent"]), r["n_both"], r["n_ante"]) for r in got} == want
+    counts = rules._counts(spark.createDataFrame([([min(b), max(b)],) for b in held], "antecedent array<bigint>").distinct(), baskets, tax)
+    assert counts.count() and all(r["n_counted"] == n(r["antecedent"]) for r in counts.collect())
