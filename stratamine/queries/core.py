@@ -275,14 +275,15 @@ for _i in (1, 2, 3):
 CROSS = Thresholds.percent(40, 5, "0.3")
 
 
-def _crossed(spark, sf_dir):
+def _crossed(spark, sf_dir, max_k=None):
     baskets, tax = _encoded(spark, sf_dir, "geo")
     result = _once(spark, sf_dir, "cross-base", lambda: mine(baskets, tax, CROSS, "refine_once_wide", max_k=1))
-    return _once(spark, sf_dir, "crossed", lambda: crossing.mine_crossing(result, baskets).persist())
+    return _once(spark, sf_dir, f"crossed-{max_k}", lambda: crossing.mine_crossing(result, baskets, max_k=max_k).persist())
 
 
 def _crossing(spark, sf_dir, level, k):
-    return _crossed(spark, sf_dir).where(f"level = {level} and k = {k}").select(pattern(F.col("itemset")).alias("pattern"), "n")
+    """Sets of one level and size; larger ones than asked for are not mined."""
+    return _crossed(spark, sf_dir, k).where(f"level = {level} and k = {k}").select(pattern(F.col("itemset")).alias("pattern"), "n")
 
 
 for _i in (2, 3):
