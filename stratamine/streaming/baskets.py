@@ -17,7 +17,8 @@ def read_events(spark: SparkSession, path: str, files_per_trigger: int = 1, time
     named to it by a filter on its folder. Times without a zone become instants."""
     schema = spark.read.parquet(path).schema
     reader = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger)
-    if path.endswith(".parquet"):
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    if at.getFileSystem(spark._jsc.hadoopConfiguration()).getFileStatus(at).isFile():
         folder, _, name = path.rpartition("/")
         rows = reader.option("pathGlobFilter", name).parquet(folder)
     else:
