@@ -69,3 +69,52 @@ def test_clashing_columns(spark):
     assert named.count() == 4 and dict(named.dtypes)["score"] == "double"
     cleaned = suffixdedup.remove_repeats(docs.withColumnRenamed("extra", "n_bytes"))
     assert {r["doc_id"]: r["n_removed"] for r in cleaned.collect()} == {1: len(text), 2: len(text), 3: 0, 4: 0}
+
+
+def test_shared_weights_are_those_of_the_pairs():
+    rng = random.Random(3)
+    shingles, weights = neardup.Shingles(), neardup.Weights(bytes(rng.randrange(33) for _ in range(neardup.TABLE)))
+    texts = [" ".join(rng.choice("abc") for _ in range(rng.randrange(1, 400))) for _ in range(40)]
+    found = [shingles.of(t) for t in texts]
+    assert any((counts > 1).any() for _, counts in found)
+    whole = [(names, weights.of(names, counts)) for names, counts in found]
+    for x, y, i, j in ((found[:25], found[25:], 0, 25), (found, found, 0, 0)):
+        shared = neardup.shared_weights(x, y, weights.factors).astype(float)
+        for a in range(len(x)):
+            for b in range(len(y)):
+                total = whole[i + a][1].sum() + whole[j + b][1].sum()
+                assert x is y and a == b or shared[a, b] / (total - shared[a, b]) == neardup.similarity(whole[i + a], whole[j + b])
+
+
+def test_near_duplicates_list_no_pairs_of_a_template(spark, monkeypatch):
+    """Links of a template grow with its texts, not with their pairs, and classes stay exact."""
+    rng = random.Random(6)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(6))
+    template, rows = [word() for _ in range(300)], []
+    for i in range(160):
+        words = list(template)
+        for at in rng.sample(range(300), rng.choice((1, 4, 8, 9, 10))):
+            words[at] = word()
+        rows.append((i, " ".join(words)))
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    shingles, weights = neardup.Shingles(), neardup.Weights(neardup.document_frequencies(df, "text")[0])
+    known = [(names, weights.of(names, counts)) for names, counts in (shingles.of(t) for _, t in rows)]
+    want = list(range(len(rows)))
+    for i in range(len(rows)):
+        for j in range(i):
+            if neardup.similarity(known[i], known[j]) >= neardup.SIMILARITY and want[i] != want[j]:
+                low, high = sorted((want[i], want[j]))
+                want = [low if w == high else w for w in want]
+    assert 1 < len(set(want)) < len(rows)
+    listed, save = [], neardup.save_table
+
+    def saved(spark, df, label):
+        out = save(spark, df, label)
+        if label == "pairs":
+            listed.append(out.count())
+        return out
+
+    monkeypatch.setattr(neardup, "save_table", saved)
+    got = {r["id"]: r["class_id"] for r in neardup.near_duplicates(df).collect()}
+    assert got == dict(enumerate(want))
+    assert sum(listed) < neardup.SAMPLES // neardup.BAND * len(rows)
