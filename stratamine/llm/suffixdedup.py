@@ -18,8 +18,9 @@ that depth and no total order is kept.
 
 Identifiers are hashes of bytes, so tasks agree on them without exchanging ranks. Buckets are
 never gathered in one place: each step is a count by bucket, aggregated before the shuffle, and
-joins that Spark can split. Texts are shuffled only where a filter of fixed size (``FILTER_BITS``)
-says that their document has something to look at or to cut.
+joins that Spark can split. A step's table goes once what is made from it is written. Texts are
+shuffled only where a filter of fixed size (``FILTER_BITS``) says that their document has something
+to look at or to cut.
 
 Defined results: a null text has no bytes and stays null; texts shorter than ``length`` never
 match; a repeated row is another document, so all of its windows repeat; matches never cross
@@ -37,7 +38,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import RollingNames, mix64, save_table, working_memory
+from .common import RollingNames, drop_tables, mix64, save_table, working_memory
 
 CHUNK = 1 << 17  # bytes of text handled at once
 PLACE = np.uint64((1 << 21) - 1)
@@ -206,17 +207,23 @@ def _semi(rows: DataFrame, keys: DataFrame, on: list[str]) -> DataFrame:
     return salted.join(keys, [*on, "salt"], "left_semi").drop("salt")
 
 
-def _refine(rows: DataFrame, ids: list[str], place: list[str]) -> tuple[DataFrame, DataFrame]:
-    """One round over ``bucket`` and ``ids``: rows (``alone`` ones) whose refined bucket holds others,
-    and, where a bucket of several rows still has one that stands alone, one row of each of its
-    refined buckets with ``alone`` as found. A row that isn't alone stands for two or more."""
+def _places(rows: DataFrame) -> DataFrame:
+    return rows.select(*KEY, "start", F.col("tail").bitwiseAND(4095).alias("size"))
+
+
+def _refine(rows: DataFrame, ids: list[str], place: list[str]) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """One round over ``bucket`` and ``ids``, saved tables: the windows of rows (``alone`` ones) whose
+    refined bucket holds others, saved, and, where a bucket of several rows still has one that stands
+    alone, one row of each of its refined buckets with ``alone`` as found. A row that isn't alone
+    stands for two or more. ``rows`` goes; the last table is what the second is read from."""
     spark = rows.sparkSession
     weight = F.sum(F.when(F.col("alone"), 1).otherwise(2)).alias("n")
     refined = save_table(spark, rows.groupBy("bucket", *ids).agg(weight, F.min(F.struct(*place)).alias("one")), "refined")
-    equal = _semi(rows.where("alone"), refined.where("n > 1").select("bucket", *ids), ["bucket", *ids]).select(*place)
+    equal = save_table(spark, _places(_semi(rows.where("alone"), refined.where("n > 1").select("bucket", *ids), ["bucket", *ids])), "equal")
+    drop_tables(rows)
     undecided = refined.groupBy("bucket").agg(F.sum("n").alias("all"), F.min("n").alias("least")).where("`all` > 1 and least = 1").select("bucket")
     asked = _semi(refined.withColumns({k: F.col(f"one.{k}") for k in (*KEY, "start")}), undecided, ["bucket"]).select("one.*", (F.col("n") == 1).alias("alone"))
-    return equal, asked
+    return equal, asked, refined
 
 
 def key_filter(keys: DataFrame):
@@ -301,29 +308,30 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     shared = runs.groupBy("bucket").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("bucket")
     runs = save_table(spark, _semi(runs, shared, ["bucket"]).withColumn("alone", F.lit(True)), "shared-runs")
     place = [*KEY, "start", "tail"]
-    equal, asked = _refine(runs, ["id_a"], place)
+    equal, asked, refined = _refine(runs, ["id_a"], place)
 
     size = F.col("tail").bitwiseAND(4095)
     asked = save_table(spark, asked.groupBy(*KEY).agg(F.collect_list(F.struct("start", "tail", "alone", (size + (length - 1)).alias("bytes"))).alias("__asked")), "asked")
+    drop_tables(refined)
     looked = _passing(keyed.select(*KEY, "__bit", "__raw"), key_filter(asked)).drop("__bit").join(asked, KEY)
     contexts = "__k1 long, __k2 int, run long, tail int, alone boolean, context binary"
     contexts = save_table(spark, looked.dropDuplicates(KEY).mapInArrow(_contexts, contexts), "contexts")
+    drop_tables(asked)
 
     place = [*place, "run"]
     bands = contexts.withColumn("start", F.col("run")).mapInArrow(_find_windows(length, True), WINDOW)
     bands = save_table(spark, bands, "bands")
-    equal_bands, asked = _refine(bands, ["id_a", "id_b"], place)
+    equal_bands, asked, refined = _refine(bands, ["id_a", "id_b"], place)
 
     left = asked.join(contexts.select(*KEY, "run", "context"), [*KEY, "run"])
     windows = save_table(spark, left.mapInArrow(_find_windows(length, False), WINDOW).drop("bucket"), "windows")
+    drop_tables(refined, contexts)
     repeated = windows.groupBy("id_a", "id_b").agg(F.sum(F.when(F.col("alone"), 1).otherwise(2)).alias("n")).where("n > 1")
-    single = windows.where("alone").join(repeated, ["id_a", "id_b"], "left_semi")
+    single = _places(windows.where("alone").join(repeated, ["id_a", "id_b"], "left_semi"))
 
-    found = None
-    for part in (equal, equal_bands, single):
-        part = part.select(*KEY, "start", F.col("tail").bitwiseAND(4095).alias("size"))
-        found = part if found is None else found.unionByName(part)
+    found = equal.unionByName(equal_bands).unionByName(single)
     found = save_table(spark, found.groupBy(*KEY).agg(F.collect_list(F.struct("start", "size")).alias("__found")), "found")
+    drop_tables(equal, equal_bands, windows)
     cut = key_filter(found)
     touched = _passing(keyed, cut).drop("__bit").join(found, KEY, "left")
     rest = keyed.withColumn("__found", F.lit(None).cast(found.schema["__found"].dataType))

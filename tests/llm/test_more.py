@@ -4,7 +4,7 @@ import random
 
 from pyspark.sql import functions as F
 
-from stratamine.llm import langid, neardup, quality, suffixdedup, toxicity, warc
+from stratamine.llm import common, langid, neardup, quality, suffixdedup, toxicity, warc
 from stratamine.llm.common import shared_path
 
 
@@ -118,3 +118,26 @@ def test_near_duplicates_list_no_pairs_of_a_template(spark, monkeypatch):
     got = {r["id"]: r["class_id"] for r in neardup.near_duplicates(df).collect()}
     assert got == dict(enumerate(want))
     assert sum(listed) < neardup.SAMPLES // neardup.BAND * len(rows)
+
+
+def test_steps_leave_no_files_that_nothing_reads(spark, tmp_path, monkeypatch):
+    monkeypatch.setattr(common, "shared_dir", lambda spark: f"file://{tmp_path}")
+    shuffled = lambda: {str(b) for b in spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().getAllBlocks().mkString(" ").split() if b.startswith("shuffle")}
+    tables = lambda: sorted(p.name.rpartition("-")[0] for p in tmp_path.glob("*/*"))
+    before = shuffled()
+    saved = common.save_table(spark, spark.range(1000).repartition(3, "id"), "one")
+    assert not shuffled() - before and saved.count() == 1000
+    common.drop_tables(saved)
+    assert not tables()
+
+    rng = random.Random(5)
+    words = [rng.choice("abcdefghij") * 3 + str(i) for i in range(400)]
+    docs = [(i, " ".join(words[i : i + 60] + words[300:340])) for i in range(0, 100, 5)] + [(500, None), (500, None), (501, "")]
+    docs = spark.createDataFrame(docs, "doc_id long, text string")
+    cleaned = suffixdedup.remove_repeats(docs, length=40)
+    assert tables() == ["found"]
+    once = sorted(map(str, cleaned.collect()))
+    assert once == sorted(map(str, cleaned.collect())) and len(once) == 23 and sum(r["n_removed"] for r in cleaned.collect()) > 1000
+    kept = neardup.near_duplicates(docs)
+    assert set(tables()) <= {"found", "rooted", "links", "pairs", "alike"}
+    assert sorted(r["id"] for r in kept.where("node is null").collect()) == [500, 500] and kept.count() == 23
